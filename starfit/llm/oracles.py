@@ -42,4 +42,15 @@ SELECT conv_id, n AS n_turns, sha256(body) AS turns_sha256, CAST(length(loss) AS
 FROM c
 """
 
-SQL = {"op1_decontaminate": DECONTAMINATE, "op8_chat_format": CHAT}
+SUBSTRINGS = r"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents
+), win AS (SELECT r, i, hash(array_to_string(w[i:i + 34], ' ')) AS a, md5(array_to_string(w[i:i + 34], ' ')) AS b FROM (SELECT r, w, unnest(range(1, len(w) - 33)) AS i FROM d WHERE len(w) >= 35)
+), rep AS (SELECT r, i FROM win JOIN (SELECT a, b FROM win GROUP BY a, b HAVING count(*) > 1) USING (a, b)
+), gone AS (SELECT DISTINCT r, unnest(range(i, i + 35)) AS p FROM rep
+), word AS (SELECT r, unnest(w) AS x, generate_subscripts(w, 1) AS p FROM d
+), kept AS (SELECT r, string_agg(x, ' ' ORDER BY p) AS s, count(*) AS n FROM word ANTI JOIN gone USING (r, p) GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(len(w) - coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(s, '')) AS kept_sha256
+FROM d LEFT JOIN kept USING (r)
+"""
+
+SQL = {"op1_decontaminate": DECONTAMINATE, "op5_substring_dedup": SUBSTRINGS, "op8_chat_format": CHAT}

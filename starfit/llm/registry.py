@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from starfit.llm import chat_format, decontaminate, oracles, packing, quality_rules, tokens
+from starfit.llm import chat_format, decontaminate, oracles, packing, quality_rules, substrings, tokens
 
 
 def queries() -> dict:
     return {
         "op1_decontaminate": decontaminate.query,
         "op4_token_counts": tokens.query,
+        "op5_substring_dedup": substrings.query,
         "op6_best_fit_packing": packing.query,
         "op8_chat_format": chat_format.query,
         "op10_quality_rules": quality_rules.query,
