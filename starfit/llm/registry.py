@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from starfit.llm import chat_format, decontaminate, oracles, packing, quality_rules, substrings, tokens
+from starfit.llm import chat_format, decontaminate, oracles, packing, quality_rules, simhash, substrings, tokens
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op4_token_counts": tokens.query,
         "op5_substring_dedup": substrings.query,
         "op6_best_fit_packing": packing.query,
+        "op7_simhash_near_dedup": simhash.query,
         "op8_chat_format": chat_format.query,
         "op10_quality_rules": quality_rules.query,
     }
