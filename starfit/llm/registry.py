@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from starfit.llm import chat_format, decontaminate, oracles, packing, quality_rules, simhash, substrings, tokens
+from starfit.llm import chat_format, decontaminate, oracles, packing, quality_rules, secrets, simhash, substrings, tokens
 
 
 def queries() -> dict:
     return {
         "op1_decontaminate": decontaminate.query,
+        "op3_secret_scan": secrets.query,
         "op4_token_counts": tokens.query,
         "op5_substring_dedup": substrings.query,
         "op6_best_fit_packing": packing.query,
