@@ -19,7 +19,7 @@ from starfit.llm.common import cut, table
 
 WHITE_RUN = r"[\x20\x09-\x0D]+"
 #: Rates with an adaptive upper fence, and the width below which a fence is never drawn.
-RATES = {"symbol_rate": 0.05, "dup_line_rate": 0.3, "repeat_rate": 0.1}
+RATES = {"symbol_rate": 0.08, "dup_line_rate": 0.4, "repeat_rate": 0.25}
 WINDOW = 8
 
 
