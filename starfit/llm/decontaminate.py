@@ -152,6 +152,22 @@ def one_pass(docs: DataFrame, shared) -> DataFrame:
     return docs.mapInArrow(run, docs.schema)
 
 
+def keep_clean(docs: DataFrame, benchmark: DataFrame, width: int = 10, pattern_limit: int = 32_000_000) -> DataFrame:
+    """The rows of docs (all columns, text unchanged) in which no window occurs; a pass a block of patterns."""
+    at = docs.columns.index("text")
+    for rows in pattern_rows(benchmark, pattern_limit):
+        shared = docs.sparkSession.sparkContext.broadcast(windows(rows, width))
+
+        def run(batches, shared=shared):
+            searcher = Searcher(shared.value)
+            for b in slices(batches):
+                _, _, items = searcher.search(*text_buffer(b.column(at)))
+                yield b.take(pa.array([i for i in range(b.num_rows) if i not in items], pa.int64())) if items else b
+
+        docs = docs.mapInArrow(run, docs.schema)
+    return docs
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = id_and_text(table(spark, sf_dir, "documents"))
     found = scan(docs, table(spark, sf_dir, "benchmark"))
