@@ -90,11 +90,11 @@ class Objective:
     def full(self, w):
         self.passes += 1
         e = self.ev.evaluate(w, mean=True)
-        return e.loss + self.penalty.value(w, self.mask), e.grad + self.penalty.slope(w, self.mask), e.seconds
+        return float(e.loss + self.penalty.value(w, self.mask)), e.grad + self.penalty.slope(w, self.mask), e.seconds
 
     def value(self, w):
         self.passes += 1
-        return self.ev.evaluate(w, want_grad=False, mean=True).loss + self.penalty.value(w, self.mask)
+        return self.ev.evaluate(w, want_grad=False, mean=True).loss + float(self.penalty.value(w, self.mask))
 
     def along(self, w, direction, steps: list[float]) -> list[float]:
         """Loss at several steps in one scan: the score there is a + t b for two inner products."""
@@ -164,7 +164,7 @@ def fit_proximal(ev, penalty: Penalty, w0=None, schedule: Callable | None = None
     while not stop(k, before, now, grad):
         before = now
         now, grad, seconds = f.full(w)
-        now += penalty.l1 * np.abs(w * f.mask).sum()
+        now += float(penalty.l1 * np.abs(w * f.mask).sum())
         step = schedule(k)
         rows.append((k, now, float(np.linalg.norm(grad)), step, seconds, ev.strategy))
         w = penalty.shrink(w - step * grad, f.mask, step)

@@ -24,9 +24,16 @@ def source(spark: SparkSession, path: str, schema: StructType, files: int = 1, t
 
 
 def replayable(df: DataFrame, by, files: int = 8) -> str:
-    """A copy of df in files sorted by time, under the shared folder; its path."""
-    path = f"{scratch_dir(df.sparkSession)}/stream-{uuid.uuid4().hex}"
+    """A copy of df in files sorted by time, under the shared folder; its path. File streams go by
+    modification time, so the files get times in their order (they are written at once, in any)."""
+    spark = df.sparkSession
+    path = f"{scratch_dir(spark)}/stream-{uuid.uuid4().hex}"
     df.repartitionByRange(files, by).write.parquet(path)
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    fs = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    parts = sorted(str(f.getPath().toString()) for f in fs.listStatus(where) if f.getPath().getName().startswith("part-"))
+    for k, f in enumerate(parts):
+        fs.setTimes(spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f), 1_700_000_000_000 + 60_000 * k, -1)
     return path
 
 
