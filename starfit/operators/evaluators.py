@@ -153,6 +153,7 @@ class Copartitioned(Evaluator):
         else:
             self.names = []
             self.s, self.r = s.repartition(n, "__fk0").persist(), r.repartition(n, "__key0").persist()
+            self.s.count(), self.r.count()  # only filled caches tell later plans how they are dealt
         return self
 
     def close(self):
