@@ -10,9 +10,11 @@ come from two kinds of SimHash:
   permutations); of two texts of similarity s a sample agrees with chance s^ROWS, so at 0.8 all BANDS miss
   with a chance of 0.0002, and equal samples have equal SimHashes.
 
-Buckets of up to `SMALL` texts give all pairs; in larger ones each text is paired with the
+Buckets of up to `SMALL` texts give all pairs. In larger ones each text is paired at first with the
 bucket's centre and its successor (in an order of the bucket's own, so that many buckets of the same texts give
-different pairs). All pairs are verified by their whole shingle sets.
+different pairs). That joins most of them into one group; `rest` then compares every text outside its bucket's
+leading group with all texts of the bucket that are not yet in a group with it, so no link of a
+large bucket is lost. All pairs are verified by their whole shingle sets.
 
 Equal texts (lower-cased words) are grouped before anything else, by a 128-bit digest. Null text
 counts as empty, and texts without words are copies of each other; of rows that are the
@@ -34,6 +36,8 @@ SHINGLE = 5
 SIMILAR = 0.8
 BANDS, ROWS = 12, 3
 SMALL = 32
+#: Bytes of shingle sets that a piece of a large bucket holds, about.
+PIECE = 16_000_000
 _keys = np.random.Generator(np.random.PCG64(99)).integers(1, 2**63, (BANDS * ROWS, 2), dtype=np.uint64)
 
 
@@ -99,8 +103,9 @@ def sketches(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(run, f"doc_id {kind}, node binary, fp long, bands array<long>")
 
 
-def candidates(nodes: DataFrame) -> DataFrame:
-    """a, b: distinct pairs of nodes worth comparing."""
+def candidates(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """a, b: distinct pairs of nodes worth comparing; and band, value, node of the large buckets, whose pairs
+    are not all among them."""
     least = cut(nodes.groupBy("fp").agg(F.min("node").alias("head")))
     same = nodes.join(least, "fp").select(F.col("node").alias("a"), F.col("head").alias("b"))
     far = simhash.links(least.select("fp"))
@@ -118,11 +123,12 @@ def candidates(nodes: DataFrame) -> DataFrame:
     following = F.lead("node").over(Window.partitionBy("band", "value", "piece").orderBy("o", "node"))
     stars = many.withColumn("next", following).select("node", F.explode(F.array("centre", "next")).alias("b")).select(F.col("node").alias("a"), "b")
     every = same.union(near).union(pairs).union(stars).where("a <> b")
-    return every.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    every = every.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    return every, rows.where(F.col("n") > SMALL).select("band", "value", "node")
 
 
-def similar(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, least: float = SIMILAR) -> DataFrame:
-    """The pairs whose shingle sets have the similarity, from the texts of one document a node."""
+def shingle_sets(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFrame:
+    """node, set: sorted distinct shingles of every node of the pairs, from the text of one document each."""
     asked = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     wanted = asked.join(nodes.select("node", F.col("id").alias("__id")), "node")
     texts = docs.join(wanted, F.col("doc_id").eqNullSafe(F.col("__id"))).select("node", "text")
@@ -137,7 +143,11 @@ def similar(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, least: float =
             blobs = [np.unique((h[before[i] : before[i + 1]] >> np.uint64(32)).astype("<u4")).tobytes() for i in keep]
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(keep, pa.int64())), pa.array(blobs, pa.binary())], ["node", "set"])
 
-    known = cut(texts.mapInArrow(sets, "node binary, set binary").groupBy("node").agg(F.first("set").alias("set")))
+    return cut(texts.mapInArrow(sets, "node binary, set binary").groupBy("node").agg(F.first("set").alias("set")))
+
+
+def similar(known: DataFrame, pairs: DataFrame, least: float = SIMILAR) -> DataFrame:
+    """The pairs whose shingle sets have the similarity."""
     both = pairs.join(known.select(F.col("node").alias("a"), F.col("set").alias("sa")), "a").join(known.select(F.col("node").alias("b"), F.col("set").alias("sb")), "b")
 
     def compare(batches):
@@ -153,12 +163,76 @@ def similar(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, least: float =
     return both.select("a", "b", "sa", "sb").mapInArrow(compare, "a binary, b binary")
 
 
+def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFrame, least: float = SIMILAR) -> DataFrame:
+    """a, b: links within large buckets between groups that the first comparisons left apart.
+
+    A bucket's leading group is the one of most members; every other member (a straggler) is compared with all
+    members of other groups. A bucket is dealt in pieces of some `PIECE` bytes on both sides, and each pair of pieces
+    is one task's group, so no task holds a bucket. A pair that shares several buckets is compared in the first."""
+    at = crowded.join(rooted, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    at = at.join(known.select("node", (F.length("set") + 4096).alias("weight")), "node")
+    by_root = at.groupBy("band", "value", "root").agg(F.count(F.lit(1)).alias("k"), F.sum("weight").alias("w"))
+    buckets = by_root.groupBy("band", "value").agg(F.max_by("root", F.struct("k", "root")).alias("lead"), F.sum("w").alias("all"), F.max(F.struct("k", "root", "w"))["w"].alias("led"))
+    pieces = lambda w: F.ceil(w / PIECE).cast("int")
+    buckets = buckets.where("all > led").select("band", "value", "lead", pieces(F.col("all")).alias("wide"), pieces(F.col("all") - F.col("led")).alias("high"))
+    full = cut(at.join(buckets, ["band", "value"]))
+    if full.isEmpty():
+        return full.select(F.col("node").alias("a"), F.col("root").alias("b"))
+    full = full.join(nodes.select("node", "bands"), "node").join(known, "node")
+    deal = lambda n: F.pmod(F.xxhash64("node"), F.col(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    columns = ["band", "value", "node", "root", "lead", "bands", "set"]
+    outside = full.where("root <> lead").select(*columns, deal("high").alias("j"), every("wide").alias("i"))
+    outside = outside.toDF(*outside.columns)  # columns of its own, as both sides come from one table
+    members = full.select(*columns, deal("wide").alias("i"), every("high").alias("j"))
+    keys = ["band", "value", "i", "j"]
+
+    def compare(left, right):
+        links_a, links_b = [], []
+        if left.num_rows and right.num_rows:
+            band = left.column("band")[0].as_py()
+            x_node, y_node = left.column("node").to_pylist(), right.column("node").to_pylist()
+            number: dict = {}
+            x_root, y_root = ([number.setdefault(r, len(number)) for r in t.column("root").to_pylist()] for t in (left, right))
+            x_root, lead = np.array(x_root), number.get(left.column("lead")[0].as_py())
+            x_bands, y_bands = (np.array(t.column("bands").to_pylist(), np.int64)[:, :band] for t in (left, right))
+            x_sets = [np.frombuffer(v.as_buffer(), "<u4") for v in left.column("set")]
+            size = np.array([len(v) for v in x_sets])
+            values, owner = np.concatenate(x_sets), np.repeat(np.arange(len(size)), size)
+            order = np.argsort(values, kind="stable")
+            values, owner = values[order], owner[order]
+            for n, v in enumerate(right.column("set")):
+                v = np.frombuffer(v.as_buffer(), "<u4")
+                ask = (x_root != y_root[n]) & (np.minimum(size, len(v)) >= least * np.maximum(size, len(v)))
+                ask &= ~(x_bands == y_bands[n]).any(axis=1)
+                if y_root[n] != lead:  # both outside: once
+                    ask &= np.array([m > y_node[n] for m in x_node])
+                if not ask.any():
+                    continue
+                lo, hi = np.searchsorted(values, v), np.searchsorted(values, v, side="right")
+                length = hi - lo
+                hit = np.repeat(lo - np.cumsum(length) + length, length) + np.arange(length.sum())
+                common = np.bincount(owner[hit], minlength=len(size))
+                for m in np.flatnonzero(ask & (common >= least * (size + len(v) - common))):
+                    links_a.append(max(x_node[m], y_node[n]))
+                    links_b.append(min(x_node[m], y_node[n]))
+        return pa.table({"a": pa.array(links_a, pa.binary()), "b": pa.array(links_b, pa.binary())})
+
+    return outside.groupBy(*keys).cogroup(members.groupBy(*keys)).applyInArrow(compare, "a binary, b binary")
+
+
 def groups(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
     """node (digest of the words), its smallest doc_id, and root: equal for all nodes of a group."""
     slim = docs.select("doc_id", "text")
     nodes = cut(sketches(slim).groupBy("node").agg(F.min("doc_id").alias("id"), F.first("fp").alias("fp"), F.first("bands").alias("bands")))
-    edges = similar(slim, nodes, cut(candidates(nodes)), least)
-    rooted = simhash.components(edges).withColumnRenamed("node", "__node")
+    pairs, crowded = candidates(nodes)
+    pairs = cut(pairs)
+    known = shingle_sets(slim, nodes, pairs)
+    rooted = simhash.components(similar(known, pairs, least))
+    late = cut(rest(crowded, nodes, known, rooted, least))
+    if not late.isEmpty():
+        rooted = simhash.components(rooted.toDF("a", "b").union(late))
+    rooted = rooted.withColumnRenamed("node", "__node")
     return nodes.join(rooted, F.col("node") == F.col("__node"), "left").select("node", "id", F.coalesce("root", "node").alias("root"))
 
 

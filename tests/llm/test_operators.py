@@ -437,6 +437,37 @@ def test_near_dedup(spark, odd, docs):
     assert near_dedup.keep_one(empty(odd)).count() == 0
 
 
+@pytest.mark.parametrize("piece", [near_dedup.PIECE, 40_000])
+def test_near_dedup_loses_no_link_of_large_buckets(spark, monkeypatch, piece):
+    """Copies of one text that change in places of their own: many share buckets without being similar, so that
+    comparing a bucket's centre and successors alone leaves groups apart."""
+    monkeypatch.setattr(near_dedup, "SMALL", 2)
+    monkeypatch.setattr(near_dedup, "PIECE", piece)
+    dice = random.Random(5)
+    base = [f"w{dice.randrange(10**6)}" for _ in range(120)]
+    texts = []
+    for n in range(160):
+        words = list(base)
+        for k in range(dice.choice([1, 2, 3, 4])):
+            words[dice.randrange(len(words))] = f"x{n}y{k}"
+        texts.append(" ".join(words))
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (t.split() for t in texts)]
+    root = list(range(len(texts)))
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                low_, high = sorted((top(i), top(j)))
+                root[high] = low_
+    df = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in enumerate(texts)], SCHEMA)
+    assert sorted(r["doc_id"] for r in near_dedup.keep_one(df).collect()) == sorted({top(i) for i in range(len(texts))})
+
+
 def test_pipeline(spark, sf, docs):
     pipeline = pytest.importorskip("corpus_pipeline")
     now = docs
