@@ -164,7 +164,7 @@ def similar(known: DataFrame, pairs: DataFrame, least: float = SIMILAR) -> DataF
 
 
 def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFrame, least: float = SIMILAR) -> DataFrame:
-    """a, b: links within large buckets between groups that the first comparisons left apart.
+    """a, b: roots of groups that the first comparisons left apart and that a link within a large bucket joins.
 
     A bucket's leading group is the one of most members; every other member (a straggler) is compared with all
     members of other groups. A bucket is dealt in pieces of some `PIECE` bytes on both sides, and each pair of pieces
@@ -177,7 +177,7 @@ def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFra
     buckets = buckets.where("all > led").select("band", "value", "lead", pieces(F.col("all")).alias("wide"), pieces(F.col("all") - F.col("led")).alias("high"))
     full = cut(at.join(buckets, ["band", "value"]))
     if full.isEmpty():
-        return full.select(F.col("node").alias("a"), F.col("root").alias("b"))
+        return full.select(F.col("root").alias("a"), F.col("lead").alias("b"))
     full = full.join(nodes.select("node", "bands"), "node").join(known, "node")
     deal = lambda n: F.pmod(F.xxhash64("node"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
@@ -188,13 +188,14 @@ def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFra
     keys = ["band", "value", "i", "j"]
 
     def compare(left, right):
-        links_a, links_b = [], []
+        joined: set = set()
         if left.num_rows and right.num_rows:
             band = left.column("band")[0].as_py()
             x_node, y_node = left.column("node").to_pylist(), right.column("node").to_pylist()
             number: dict = {}
             x_root, y_root = ([number.setdefault(r, len(number)) for r in t.column("root").to_pylist()] for t in (left, right))
             x_root, lead = np.array(x_root), number.get(left.column("lead")[0].as_py())
+            roots = list(number)
             x_bands, y_bands = (np.array(t.column("bands").to_pylist(), np.int64)[:, :band] for t in (left, right))
             x_sets = [np.frombuffer(v.as_buffer(), "<u4") for v in left.column("set")]
             size = np.array([len(v) for v in x_sets])
@@ -214,9 +215,9 @@ def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFra
                 hit = np.repeat(lo - np.cumsum(length) + length, length) + np.arange(length.sum())
                 common = np.bincount(owner[hit], minlength=len(size))
                 for m in np.flatnonzero(ask & (common >= least * (size + len(v) - common))):
-                    links_a.append(max(x_node[m], y_node[n]))
-                    links_b.append(min(x_node[m], y_node[n]))
-        return pa.table({"a": pa.array(links_a, pa.binary()), "b": pa.array(links_b, pa.binary())})
+                    joined.add((x_root[m], y_root[n]))
+            joined = {(max(roots[p], roots[q]), min(roots[p], roots[q])) for p, q in joined}
+        return pa.table({"a": pa.array([a for a, _ in joined], pa.binary()), "b": pa.array([b for _, b in joined], pa.binary())})
 
     return outside.groupBy(*keys).cogroup(members.groupBy(*keys)).applyInArrow(compare, "a binary, b binary")
 
@@ -229,11 +230,13 @@ def groups(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
     pairs = cut(pairs)
     known = shingle_sets(slim, nodes, pairs)
     rooted = simhash.components(similar(known, pairs, least))
-    late = cut(rest(crowded, nodes, known, rooted, least))
-    if not late.isEmpty():
-        rooted = simhash.components(rooted.toDF("a", "b").union(late))
     rooted = rooted.withColumnRenamed("node", "__node")
-    return nodes.join(rooted, F.col("node") == F.col("__node"), "left").select("node", "id", F.coalesce("root", "node").alias("root"))
+    named = nodes.join(rooted, F.col("node") == F.col("__node"), "left").select("node", "id", F.coalesce("root", "node").alias("root"))
+    late = cut(rest(crowded, nodes, known, rooted.withColumnRenamed("__node", "node"), least))
+    if late.isEmpty():
+        return named
+    over = simhash.components(late).toDF("__node", "__root")
+    return named.join(over, F.col("root") == F.col("__node"), "left").select("node", "id", F.coalesce("__root", "root").alias("root"))
 
 
 def keep_one(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
