@@ -106,10 +106,10 @@ def learn(docs: DataFrame, labels: DataFrame, bound: int = BOUND, passes: int =
     seen = rows.mapInArrow(vectors, f"o long, doc_id {rows.schema['doc_id'].dataType.simpleString()}, y int, at binary, x binary")
     got = sorted(seen.limit(2 * bound).collect(), key=lambda r: (r["o"], r["doc_id"], r["at"], r["x"]))
     model = Leader(size + 1)
-    data = [(np.append(np.frombuffer(r["at"], "<u4").astype(np.int64), size), np.append(np.frombuffer(r["x"], "<f4").astype(float), 1.0), float(r["y"])) for r in got]
     for _ in range(passes):
-        for at, x, y in data:
-            model.learn(at, x, y)
+        for r in got:  # vectors stay packed on the driver and are opened one at a time
+            at = np.append(np.frombuffer(r["at"], "<u4").astype(np.int64), size)
+            model.learn(at, np.append(np.frombuffer(r["x"], "<f4").astype(float), 1.0), float(r["y"]))
     return model.weights(np.arange(size + 1)).astype(np.float32)
 
 
