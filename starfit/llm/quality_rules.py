@@ -1,9 +1,11 @@
 """Quality rules with adaptive thresholds (DataFrame functions only).
 
 Each document gets five counts. For every (lang, source) a mergeable KLL quantile
-sketch of each measured rate is built; merging the sketches of a language gives the
-threshold of groups too small to have their own. A document is kept if the fixed base
-rule passes and no rate lies beyond its group's upper fence.
+sketch of each measure is built over the documents that pass the fixed base rule; merging
+the sketches of a language gives the threshold of groups too small to have their own. A
+document is kept if the base rule passes and no measure lies beyond its group's fences,
+which come from tail quantiles: most texts have rates of zero, so quartiles say nothing.
+A fence holds as long as less than a tenth of its group is junk on that side.
 
 Null text counts as empty; null lang or source is a group of its own; repeated rows
 are judged each by itself; an empty table gives an empty result. Other columns of the
@@ -18,9 +20,13 @@ from pyspark.sql import functions as F
 from starfit.llm.common import cut, table
 
 WHITE_RUN = r"[\x20\x09-\x0D]+"
-#: Rates with an adaptive upper fence, and the width below which a fence is never drawn.
-RATES = {"symbol_rate": 0.08, "dup_line_rate": 0.4, "repeat_rate": 0.25}
 WINDOW = 8
+#: Events up to which a count says nothing of a text's rate: a text of n units whose rate is 3/n shows none in one case of twenty.
+FEW = 3
+#: Rates with an adaptive upper fence: count, units, and the counts one event makes (a repeated window and its copy are 16 words).
+RATES = {"symbol_rate": ("n_symbols", "word_chars", 1), "dup_line_rate": ("n_dup_lines", "n_lines", 1), "repeat_rate": ("n_repeat_words", "n_words", 2 * WINDOW)}
+#: All that is sketched; the mean word length has a lower fence, too.
+MEASURES = (*RATES, "word_length")
 
 
 def measured(docs: DataFrame) -> DataFrame:
@@ -71,41 +77,48 @@ def repeated_words(h: str):
 
 
 def sketches(rated: DataFrame, k: int = 400) -> DataFrame:
-    """One mergeable sketch a rate for every (lang, source); partial sketches merge map-side,
+    """One mergeable sketch a measure for every (lang, source); partial sketches merge map-side,
     so a hot source costs one small sketch a task."""
-    return rated.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n"), *[F.kll_sketch_agg_double(r, k).alias(r) for r in RATES])
+    return rated.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n"), *[F.kll_sketch_agg_double(r, k).alias(r) for r in MEASURES])
 
 
-def thresholds(own: DataFrame, spread: float = 4.0, least: int = 200) -> DataFrame:
-    """Upper fence of each rate: the upper quartile and `spread` times the quartile range
-    (RATES has the least width). Groups of fewer than `least` rows take the fences
-    of their language's merged sketch."""
-    merged = own.groupBy("lang").agg(*[F.kll_merge_agg_double(r).alias(f"all_{r}") for r in RATES])
+def thresholds(own: DataFrame, reach: float = 2.0, least: int = 200) -> DataFrame:
+    """Fences of each measure: the 9th decile and `reach` times its distance from the median,
+    for the lower one the same with the 1st decile. Groups of fewer than `least` rows take the
+    fences of their language's merged sketch."""
+    merged = own.groupBy("lang").agg(*[F.kll_merge_agg_double(r).alias(f"all_{r}") for r in MEASURES])
     both = own.join(merged, own["lang"].eqNullSafe(merged["lang"])).drop(merged["lang"])
 
-    def fence(r: str):
-        q = lambda p: F.kll_sketch_get_quantile_double(F.when(F.col("n") >= least, F.col(r)).otherwise(F.col(f"all_{r}")), F.lit(p))
-        return (q(0.75) + F.greatest(F.lit(spread) * (q(0.75) - q(0.25)), F.lit(RATES[r]))).alias(f"max_{r}")
+    def fence(r: str, p: float):
+        q = lambda x: F.kll_sketch_get_quantile_double(F.when(F.col("n") >= least, F.col(r)).otherwise(F.col(f"all_{r}")), F.lit(x))
+        return q(p) + F.lit(reach) * (q(p) - q(0.5))
 
-    return both.select("lang", "source", *map(fence, RATES))
+    return both.select("lang", "source", *[fence(r, 0.9).alias(f"max_{r}") for r in MEASURES], fence("word_length", 0.1).alias("min_word_length"))
 
 
 def rated(counts: DataFrame) -> DataFrame:
     per = lambda a, b: F.col(a) / F.greatest(F.col(b), F.lit(1))
-    return counts.withColumns({"symbol_rate": per("n_symbols", "word_chars"), "dup_line_rate": per("n_dup_lines", "n_lines"), "repeat_rate": per("n_repeat_words", "n_words")})
+    return counts.withColumns({r: per(c, n) for r, (c, n, _) in RATES.items()} | {"word_length": per("word_chars", "n_words")})
 
 
-def judge(docs: DataFrame, spread: float = 4.0, least: int = 200) -> DataFrame:
+def inside():
+    """No measure beyond its fence. Few events never condemn a text, nor does a mean word length
+    within three standard errors (of a Poisson count of characters) of the fence."""
+    ok = F.lit(True)
+    for r, (c, _, event) in RATES.items():
+        ok = ok & ((F.col(c) <= FEW * event) | (F.col(r) <= F.col(f"max_{r}")))
+    slack = 3 * F.sqrt("word_chars") / F.greatest("n_words", F.lit(1))
+    return ok & (F.col("word_length") - slack <= F.col("max_word_length")) & (F.col("word_length") + slack >= F.col("min_word_length"))
+
+
+def judge(docs: DataFrame, reach: float = 2.0, least: int = 200) -> DataFrame:
     """Counts, base_failed and the verdict for every document. The counts are written once
     (a few longs a row); both the sketches and the joined filter read that table."""
-    rows = rated(cut(measured(docs)))
-    limits = thresholds(sketches(rows), spread, least).withColumnsRenamed({"lang": "g_lang", "source": "g_source"})
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
-    inside = F.lit(True)
-    for r in RATES:
-        inside = inside & (F.col(r) <= F.col(f"max_{r}"))
+    rows = rated(cut(measured(docs))).withColumn("base_failed", failed)
+    limits = thresholds(sketches(rows.where(~F.col("base_failed"))), reach, least).withColumnsRenamed({"lang": "g_lang", "source": "g_source"})
     joined = rows.join(limits, rows["lang"].eqNullSafe(limits["g_lang"]) & rows["source"].eqNullSafe(limits["g_source"]), "left")
-    return joined.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & F.coalesce(inside, F.lit(True)))
+    return joined.withColumn("kept", ~F.col("base_failed") & F.coalesce(inside(), F.lit(True)))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -393,6 +393,20 @@ def test_quality_rules_adapt(spark):
     assert not got[7] and all(v for k, v in got.items() if k != 7)
 
 
+def test_quality_rules_fences_follow_the_group(spark):
+    """Far out for the group, though no fixed cutoff would say so: 40 % repeated lines where the others have 10 % at most,
+    and words twice as long as all others'."""
+
+    def text(k, dup, word="w"):
+        new = [f"{word}{k}a{j} {word}{k}b{j} {word}{k}c{j} d{k}x{j} e{k}x{j}" for j in range(20 - dup)]
+        return "\n".join(x for j, line in enumerate(new) for x in ([line, new[0]] if j and j <= dup else [line]))
+
+    made = [(k, text(k, k % 3), "en", "s", 0) for k in range(300)] + [(900, text(900, 8), "en", "s", 0), (901, text(901, 0, "extraordinarily"), "en", "s", 0)]
+    got = {r["doc_id"]: (r["n_dup_lines"], r["n_repeat_words"], r["kept"]) for r in quality_rules.judge(spark.createDataFrame(made, SCHEMA)).collect()}
+    assert got[900] == (8, 0, False) and got[901] == (0, 0, False)
+    assert all(kept for k, (_, _, kept) in got.items() if k < 900)
+
+
 def words_set(t, k=5):
     w = [x for x in re.split(r"[\x20\x09-\x0D]+", low(t)) if x]
     return {tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} if w else set()
