@@ -1,10 +1,10 @@
 """Quality rules with adaptive thresholds (DataFrame functions only).
 
 Each document gets five counts. For every (lang, source) a mergeable KLL quantile
-sketch of each measure is built over the documents that pass the fixed base rule; merging
-the sketches of a language gives the threshold of groups too small to have their own. A
+sketch of each measure is built over the documents that pass the fixed base rule. A
 document is kept if the base rule passes and no measure lies beyond its group's fences,
 which come from tail quantiles: most texts have rates of zero, so quartiles say nothing.
+The merged sketches of a language only widen its groups' fences, the less the more rows a group has.
 A fence holds as long as less than a tenth of its group is junk on that side.
 
 Null text counts as empty; null lang or source is a group of its own; repeated rows
@@ -84,14 +84,16 @@ def sketches(rated: DataFrame, k: int = 400) -> DataFrame:
 
 def thresholds(own: DataFrame, reach: float = 2.0, least: int = 200) -> DataFrame:
     """Fences of each measure: the 9th decile and `reach` times its distance from the median,
-    for the lower one the same with the 1st decile. Groups of fewer than `least` rows take the
-    fences of their language's merged sketch."""
+    for the lower one the same with the 1st decile. Where the fence of the language's merged sketch is
+    wider, a group of n rows is given the share least / (n + least) of the difference."""
     merged = own.groupBy("lang").agg(*[F.kll_merge_agg_double(r).alias(f"all_{r}") for r in MEASURES])
     both = own.join(merged, own["lang"].eqNullSafe(merged["lang"])).drop(merged["lang"])
+    share = F.lit(float(least)) / (F.col("n") + F.lit(least))
 
     def fence(r: str, p: float):
-        q = lambda x: F.kll_sketch_get_quantile_double(F.when(F.col("n") >= least, F.col(r)).otherwise(F.col(f"all_{r}")), F.lit(x))
-        return q(p) + F.lit(reach) * (q(p) - q(0.5))
+        q = lambda c, x: F.kll_sketch_get_quantile_double(F.col(c), F.lit(x))
+        its, wide = (q(c, p) + F.lit(reach) * (q(c, p) - q(c, 0.5)) for c in (r, f"all_{r}"))
+        return its + share * ((F.greatest if p > 0.5 else F.least)(its, wide) - its)
 
     return both.select("lang", "source", *[fence(r, 0.9).alias(f"max_{r}") for r in MEASURES], fence("word_length", 0.1).alias("min_word_length"))
 

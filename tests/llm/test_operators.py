@@ -407,6 +407,16 @@ def test_quality_rules_fences_follow_the_group(spark):
     assert all(kept for k, (_, _, kept) in got.items() if k < 900)
 
 
+def test_quality_rules_small_unusual_source(spark):
+    """A small source where symbols are usual keeps its texts beside a hot plain one, whatever its number of rows."""
+    text = lambda k, marks: " ".join(f"w{100 + k}x{10 + j}" for j in range(40)) + " ######" * marks
+    for n in (30, 199, 200):
+        made = [(k, text(k, 0), "en", "hot", 0) for k in range(800)] + [(1000 + k, text(k, 8 + k % 4), "en", "code", 0) for k in range(n)]
+        made += [(5000, text(1, 10), "en", "hot", 0)]
+        got = {r["doc_id"]: r["kept"] for r in quality_rules.judge(spark.createDataFrame(made, SCHEMA)).collect()}
+        assert not got[5000] and all(v for k, v in got.items() if k != 5000), n
+
+
 def words_set(t, k=5):
     w = [x for x in re.split(r"[\x20\x09-\x0D]+", low(t)) if x]
     return {tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} if w else set()
