@@ -51,12 +51,17 @@ BASE = (
     Rule("access", r"AKIA[A-Z0-9]+", (("AKIA",),), False, 0, 20),
     Rule("hex", r"(?<![0-9a-f])[0-9a-f]{24,}", (), False, 0, 24),
 )
+#: After a key's header: all up to its END line; without one, the header fields and base64 lines that follow (line ends may be escaped).
+KEY_BODY = (
+    r"(?:(?:(?!-----BEGIN )[\s\S])*?-----END \1-----"
+    r"|(?:(?:\s|\\[nr])+(?:Proc-Type: [^\n\\]*|DEK-Info: [^\n\\]*|[A-Za-z0-9+/=]{16,}))+(?:(?:\s|\\[nr])+[A-Za-z0-9+/]{1,15}={0,2}(?=\s*(?:\n|\Z)))?|)"
+)
 #: Further formats that are public knowledge.
 MORE = (
     Rule("github", r"gh[pousr]_[A-Za-z0-9]{36,}", (("ghp_",), ("gho_",), ("ghu_",), ("ghs_",), ("ghr_",))),
     Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}", (("xoxa-",), ("xoxb-",), ("xoxp-",), ("xoxr-",), ("xoxs-",))),
     Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]+", (("eyJ", ".eyJ"),)),
-    Rule("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----", (("-----BEGIN ", "PRIVATE KEY-----"),)),
+    Rule("pem", r"-----BEGIN ([A-Z ]*PRIVATE KEY)-----" + KEY_BODY, (("-----BEGIN ", "PRIVATE KEY-----"),)),
     Rule("google", r"AIza[A-Za-z0-9_-]{35}", (("AIza",),)),
 )
 RULES = BASE + MORE

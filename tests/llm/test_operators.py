@@ -140,6 +140,16 @@ def test_secrets(spark, odd, docs):
     assert any(x["kind"] == "github" for r in secrets.scan(spark.createDataFrame(made, SCHEMA)).collect() for x in r["spans"])
 
 
+def test_secrets_whole_private_key(spark):
+    """The key's body goes with its header, with or without an END line; the text around it stays."""
+    head, end = "-----BEGIN RSA PRIVATE KEY-----", "-----END RSA PRIVATE KEY-----"
+    body = ["MIIEowIBAAKCAQEA" + "aB3/x+Zq" * 6, "Qk9z" * 16, "Rt5yUw=="]
+    closed, cut_off = "\n".join([head, *body, end]), "\n".join([head, "Proc-Type: 4,ENCRYPTED", "", *body])
+    made = [(1, f"before\n{closed}\nafter"), (2, f"before\n{cut_off}\nafter it all"), (3, f"x {head} is how such a key starts"), (4, f"a {closed} b {closed} c"), (5, f"k = '{closed}'".replace("\n", "\\n")), (6, f"{head}\n{body[0][:30]}")]
+    got = dict(rows(secrets.redact(spark.createDataFrame([(k, t, "en", "s", 0) for k, t in made], SCHEMA))))
+    assert got == {1: "before\n[secret]\nafter", 2: "before\n[secret]\nafter it all", 3: "x [secret] is how such a key starts", 4: "a [secret] b [secret] c", 5: "k = '[secret]'", 6: "[secret]"}
+
+
 def test_tokens(odd, docs):
     path = public.path("byte_bpe_50k.json")
     c = tokens.PrefixCounter(path)
