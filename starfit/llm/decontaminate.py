@@ -3,8 +3,9 @@
 Texts are lower-cased (A-Z) and cut into words. Every benchmark window is a pattern over
 words; patterns of one length form a group with a table of shifts: the block of the last
 two words (one for one-word patterns) hashes to the distance by which a window ending
-there can be moved on without missing a pattern. Only positions with shift zero are looked
-at: a bucket by the hash of that suffix block lists the patterns, and the words' bytes
+there can be moved on without missing a pattern. The distances are not used to move on: all
+positions are hashed at once, and the table filters out those whose shift isn't zero. For the
+rest a bucket by the hash of that suffix block lists the patterns, and the words' bytes
 are compared directly.
 
 Null texts have no words; items without words have no window; an item listed twice counts
