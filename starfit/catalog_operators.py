@@ -37,14 +37,17 @@ def r6(c) -> object:
     return F.round(c, 6) + F.lit(0.0)
 
 
-n_rows = F.count(F.lit(1)).alias("n")
+def n_rows():
+    """Columns are made when a query is called: without a session there is no JVM to make them."""
+    return F.count(F.lit(1)).alias("n")
+
 
 # --- sources and sinks ---
 SHIP = "SELECT l_returnflag, count(*) AS n, CAST(sum(l_linenumber) AS BIGINT) AS total FROM lineitem GROUP BY 1"
 
 
 def ship(df: DataFrame) -> DataFrame:
-    return df.groupBy("l_returnflag").agg(n_rows, F.sum("l_linenumber").cast("long").alias("total"))
+    return df.groupBy("l_returnflag").agg(n_rows(), F.sum("l_linenumber").cast("long").alias("total"))
 
 
 @entry("src_parquet_counts", SHIP)
@@ -70,7 +73,7 @@ for kind in ("csv", "json", "orc"):
 def _(s, d):
     path = f"{io.scratch_dir(s)}/part-{uuid.uuid4().hex}"
     io.write(T(s, d, "lineitem").select("l_returnflag", "l_linenumber"), path, partition_by=["l_returnflag"])
-    return io.read(s, path).where("l_returnflag = 'R'").agg(n_rows, F.sum("l_linenumber").cast("long").alias("total"))
+    return io.read(s, path).where("l_returnflag = 'R'").agg(n_rows(), F.sum("l_linenumber").cast("long").alias("total"))
 
 
 @entry("sink_bucketed_join", "SELECT p_type, count(*) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1")
@@ -79,14 +82,14 @@ def _(s, d):
     a, b = (f"b_{x}_{uuid.uuid4().hex}" for x in "lp")
     io.write(li.select("l_partkey"), a, bucket_by=(8, "l_partkey"), sort_by=["l_partkey"])
     io.write(part.select("p_partkey", "p_type"), b, bucket_by=(8, "p_partkey"), sort_by=["p_partkey"])
-    return rel.join(s.table(a), s.table(b), F.col("l_partkey") == F.col("p_partkey"), strategy="merge").groupBy("p_type").agg(n_rows)
+    return rel.join(s.table(a), s.table(b), F.col("l_partkey") == F.col("p_partkey"), strategy="merge").groupBy("p_type").agg(n_rows())
 
 
 # --- projection and filter ---
 @entry("flt_range_lineitem", "SELECT count(*) AS n, round(avg(l_quantity), 6) + 0e0 AS q FROM lineitem WHERE l_discount BETWEEN 0.03 AND 0.07 AND l_shipdate >= TIMESTAMP '1998-01-01' AND l_shipdate < TIMESTAMP '1999-01-01'")
 def _(s, d):
     keep = F.col("l_discount").between(0.03, 0.07) & (F.col("l_shipdate") >= F.expr("TIMESTAMP_NTZ '1998-01-01'")) & (F.col("l_shipdate") < F.expr("TIMESTAMP_NTZ '1999-01-01'"))
-    return T(s, d, "lineitem").where(keep).agg(n_rows, r6(F.avg("l_quantity")).alias("q"))
+    return T(s, d, "lineitem").where(keep).agg(n_rows(), r6(F.avg("l_quantity")).alias("q"))
 
 
 @entry("flt_in_like_part", "SELECT p_partkey, p_name FROM part WHERE p_brand IN ('Brand#3', 'Brand#7') AND p_name LIKE '%ring%' AND regexp_matches(p_type, '^(S|L)') AND p_size IS NOT NULL")
@@ -97,7 +100,7 @@ def _(s, d):
 
 @entry("proj_case_expr", "SELECT CASE WHEN p_size < 10 THEN 'small' WHEN p_size < 30 THEN 'mid' ELSE 'large' END AS band, count(*) AS n FROM part GROUP BY 1")
 def _(s, d):
-    return T(s, d, "part").select(F.when(F.col("p_size") < 10, "small").when(F.col("p_size") < 30, "mid").otherwise("large").alias("band")).groupBy("band").agg(n_rows)
+    return T(s, d, "part").select(F.when(F.col("p_size") < 10, "small").when(F.col("p_size") < 30, "mid").otherwise("large").alias("band")).groupBy("band").agg(n_rows())
 
 
 # --- joins ---
@@ -105,7 +108,7 @@ for hint in ("broadcast", "shuffle_hash", "merge"):
 
     def run(s, d, hint=hint):
         o, c = T(s, d, "orders", "customer")
-        return rel.join(o, c, F.col("o_custkey") == F.col("c_custkey"), strategy=hint).groupBy("c_mktsegment").agg(n_rows)
+        return rel.join(o, c, F.col("o_custkey") == F.col("c_custkey"), strategy=hint).groupBy("c_mktsegment").agg(n_rows())
 
     entry(f"join_inner_{hint}", "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")(run)
 
@@ -121,7 +124,7 @@ for how, sql in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
 @entry("join_semi_referenced", "SELECT count(*) AS n FROM customer WHERE c_custkey IN (SELECT user_id FROM events)")
 def _(s, d):
     c, e = T(s, d, "customer", "events")
-    return rel.semi(c, e, F.col("c_custkey") == F.col("user_id")).agg(n_rows)
+    return rel.semi(c, e, F.col("c_custkey") == F.col("user_id")).agg(n_rows())
 
 
 @entry("join_anti_unreferenced", "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
@@ -133,19 +136,19 @@ def _(s, d):
 @entry("join_null_safe", "SELECT count(*) AS n FROM (SELECT nullif(p_size, 1) AS a FROM part) x JOIN (SELECT DISTINCT nullif(p_size, 1) AS b FROM part) y ON a IS NOT DISTINCT FROM b")
 def _(s, d):
     p = T(s, d, "part").select(F.nullif("p_size", F.lit(1)).alias("a"))
-    return p.join(p.distinct().withColumnRenamed("a", "b"), F.col("a").eqNullSafe(F.col("b"))).agg(n_rows)
+    return p.join(p.distinct().withColumnRenamed("a", "b"), F.col("a").eqNullSafe(F.col("b"))).agg(n_rows())
 
 
 @entry("join_theta_band", "WITH b(lo, hi) AS (VALUES (1, 10), (11, 30), (25, 50)) SELECT lo, count(*) AS n FROM part JOIN b ON p_size BETWEEN lo AND hi GROUP BY 1")
 def _(s, d):
     bands = s.createDataFrame([(1, 10), (11, 30), (25, 50)], "lo int, hi int")
-    return rel.theta(T(s, d, "part"), bands, F.col("p_size").between(F.col("lo"), F.col("hi"))).groupBy("lo").agg(n_rows)
+    return rel.theta(T(s, d, "part"), bands, F.col("p_size").between(F.col("lo"), F.col("hi"))).groupBy("lo").agg(n_rows())
 
 
 @entry("join_cross_region_nation", "SELECT count(*) AS n, count(*) FILTER (n_regionkey = r_regionkey) AS own FROM region, nation")
 def _(s, d):
     r, n = T(s, d, "region", "nation")  # five and twenty-five rows
-    return n.crossJoin(F.broadcast(r)).agg(n_rows, F.sum((F.col("n_regionkey") == F.col("r_regionkey")).cast("long")).alias("own"))
+    return n.crossJoin(F.broadcast(r)).agg(n_rows(), F.sum((F.col("n_regionkey") == F.col("r_regionkey")).cast("long")).alias("own"))
 
 
 @entry("join_asof_events", "SELECT p.event_id, v.event_id AS view_id, v.value AS view_value FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON p.user_id = v.user_id AND p.ts >= v.ts")
@@ -166,26 +169,26 @@ def _(s, d):
 @entry("join_salted", "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
 def _(s, d):
     o, c = T(s, d, "orders", "customer")
-    return rel.salted_join(o.select(F.col("o_custkey").alias("k"), "o_orderkey"), c.select(F.col("c_custkey").alias("k"), "c_mktsegment"), "k").groupBy("c_mktsegment").agg(n_rows)
+    return rel.salted_join(o.select(F.col("o_custkey").alias("k"), "o_orderkey"), c.select(F.col("c_custkey").alias("k"), "c_mktsegment"), "k").groupBy("c_mktsegment").agg(n_rows())
 
 
 @entry("join_star3_features", "SELECT p_type, s_nationkey, o_orderstatus, count(*) AS n FROM lineitem JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2, 3")
 def _(s, d):
     li, p, su, o = T(s, d, "lineitem", "part", "supplier", "orders")
     j = li.join(p, F.col("l_partkey") == F.col("p_partkey")).join(su, F.col("l_suppkey") == F.col("s_suppkey")).join(o, F.col("l_orderkey") == F.col("o_orderkey"))
-    return j.groupBy("p_type", "s_nationkey", "o_orderstatus").agg(n_rows)
+    return j.groupBy("p_type", "s_nationkey", "o_orderstatus").agg(n_rows())
 
 
 @entry("join_snowflake_fold", "SELECT r_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1")
 def _(s, d):
     c, n, r = T(s, d, "customer", "nation", "region")
-    return c.join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(r, F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name").agg(n_rows)
+    return c.join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(r, F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name").agg(n_rows())
 
 
 # --- aggregation ---
 @entry("agg_basic", "SELECT l_returnflag, l_linestatus, count(*) AS n, round(avg(l_quantity), 6) + 0e0 AS a, min(l_discount) AS lo, max(l_extendedprice) AS hi FROM lineitem GROUP BY 1, 2")
 def _(s, d):
-    return rel.group(T(s, d, "lineitem"), ["l_returnflag", "l_linestatus"], [n_rows, r6(F.avg("l_quantity")).alias("a"), F.min("l_discount").alias("lo"), F.max("l_extendedprice").alias("hi")])
+    return rel.group(T(s, d, "lineitem"), ["l_returnflag", "l_linestatus"], [n_rows(), r6(F.avg("l_quantity")).alias("a"), F.min("l_discount").alias("lo"), F.max("l_extendedprice").alias("hi")])
 
 
 @entry("agg_distinct", "SELECT l_returnflag, count(DISTINCT l_suppkey) AS k, CAST(sum(DISTINCT l_linenumber) AS BIGINT) AS t FROM lineitem GROUP BY 1")
@@ -227,7 +230,7 @@ def _(s, d):
 for mode in ("rollup", "cube"):
 
     def run(s, d, mode=mode):
-        return rel.group(T(s, d, "orders"), ["o_orderstatus", "o_orderpriority"], [n_rows, F.grouping_id().cast("long").alias("g")], mode)
+        return rel.group(T(s, d, "orders"), ["o_orderstatus", "o_orderpriority"], [n_rows(), F.grouping_id().cast("long").alias("g")], mode)
 
     entry(f"agg_{mode}", f"SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping_id(o_orderstatus, o_orderpriority) AS BIGINT) AS g FROM orders GROUP BY {mode.upper()} (o_orderstatus, o_orderpriority)")(run)
 
@@ -235,7 +238,7 @@ for mode in ("rollup", "cube"):
 @entry("agg_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())")
 def _(s, d):
     o = T(s, d, "orders")
-    return rel.group(o, ["o_orderstatus", "o_orderpriority"], [n_rows], "sets", [["o_orderstatus"], ["o_orderpriority"], []])
+    return rel.group(o, ["o_orderstatus", "o_orderpriority"], [n_rows()], "sets", [["o_orderstatus"], ["o_orderpriority"], []])
 
 
 @entry("agg_pivot", "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS F, count(*) FILTER (o_orderstatus = 'O') AS O, count(*) FILTER (o_orderstatus = 'P') AS P FROM orders GROUP BY 1")
@@ -399,29 +402,29 @@ def _(s, d):
 
 @entry("fn_text_stats", "SELECT lang, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars, max(length(text)) AS longest FROM documents GROUP BY 1")
 def _(s, d):
-    return T(s, d, "documents").groupBy("lang").agg(n_rows, F.sum("n_chars").alias("chars"), F.max(F.length("text")).cast("long").alias("longest"))
+    return T(s, d, "documents").groupBy("lang").agg(n_rows(), F.sum("n_chars").alias("chars"), F.max(F.length("text")).cast("long").alias("longest"))
 
 
 @entry("smp_hash_split")
 def _(s, d):
     a, b = rel.split(T(s, d, "orders"), [0.8, 0.2], ["o_orderkey"])
-    return a.agg(F.lit("train").alias("part"), n_rows).union(b.agg(F.lit("test").alias("part"), n_rows))
+    return a.agg(F.lit("train").alias("part"), n_rows()).union(b.agg(F.lit("test").alias("part"), n_rows()))
 
 
 @entry("smp_key_split", "SELECT o_orderkey % 5 = 0 AS test, count(*) AS n FROM orders GROUP BY 1")
 def _(s, d):
-    return T(s, d, "orders").groupBy((F.col("o_orderkey") % 5 == 0).alias("test")).agg(n_rows)
+    return T(s, d, "orders").groupBy((F.col("o_orderkey") % 5 == 0).alias("test")).agg(n_rows())
 
 
 @entry("udf_sigmoid", "SELECT c_custkey, round(1e0 / (1e0 + exp(-c_acctbal / 1e3)), 6) AS p FROM customer")
 def _(s, d):
-    return T(s, d, "customer").select("c_custkey", F.round(udfs.sigmoid(F.col("c_acctbal") / 1000), 6).alias("p"))
+    return T(s, d, "customer").select("c_custkey", F.round(udfs.sigmoid()(F.col("c_acctbal") / 1000), 6).alias("p"))
 
 
 @entry("udaf_vector_sum", "SELECT label, round(sum(CAST(embedding[1] AS DOUBLE)), 5) + 0e0 AS a, round(sum(CAST(embedding[64] AS DOUBLE)), 5) + 0e0 AS b FROM embeddings GROUP BY 1")
 def _(s, d):
     t = T(s, d, "embeddings").select("label", F.col("embedding").cast("array<double>").alias("v"))
-    g = t.groupBy("label").agg(udfs.vector_sum("v").alias("v"))
+    g = t.groupBy("label").agg(udfs.vector_sum()("v").alias("v"))
     return g.select("label", (F.round(F.col("v")[0], 5) + 0.0).alias("a"), (F.round(F.col("v")[63], 5) + 0.0).alias("b"))
 
 
@@ -455,7 +458,7 @@ def _(s, d):
 @entry("enc_standard_over_join", "SELECT round(avg(p_size), 6) AS m, round(stddev_samp(p_size), 6) AS sd FROM lineitem JOIN part ON l_partkey = p_partkey")
 def _(s, d):
     li, p = T(s, d, "lineitem", "part")
-    refs = li.groupBy("l_partkey").agg(n_rows)
+    refs = li.groupBy("l_partkey").agg(n_rows())
     sc = Scaler(["p_size"]).fit(p, refs, "p_partkey")
     return s.createDataFrame([tuple(round(float(x), 6) for x in sc.bounds["p_size"])], "m double, sd double")
 
@@ -470,7 +473,7 @@ def _(s, d):
 def _(s, d):
     p = T(s, d, "part").select(impute("p_size"))
     x = p.select(bucketize("p_size", 0.0, 100.0, 10).cast("int").alias("b"), *poly2(["p_size"]))
-    return x.groupBy("b").agg(n_rows, F.round(F.avg("p_size_x_p_size"), 6).alias("q"))
+    return x.groupBy("b").agg(n_rows(), F.round(F.avg("p_size_x_p_size"), 6).alias("q"))
 
 
 # --- streams ---
@@ -502,7 +505,7 @@ def _(s, d):
     e = T(s, d, "events")
     path = streams.replayable(e.union(e.where("event_id % 100 = 0")), "ts")
     out = streams.run_available(streams.dedup(streams.source(s, path, e.schema), ["event_id"]))
-    return out.agg(n_rows)
+    return out.agg(n_rows())
 
 
 @entry("str_join", "SELECT a.event_id, b.event_id AS event_id_r FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
@@ -524,7 +527,6 @@ def _(s, d):
     return s.createDataFrame(out, "component string, name string, value double").withColumn("value", r6("value"))
 
 
-
 def queries() -> dict:
     return {k: fn for k, (fn, _) in ENTRIES.items()}
 

@@ -10,27 +10,45 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
 
-@F.pandas_udf("double")
-def sigmoid(x: pd.Series) -> pd.Series:
-    return 0.5 * (1 + np.tanh(0.5 * x))
+def sigmoid():
+    """The logistic function, as a vectorised function. Made on demand: its type needs a session."""
 
+    @F.pandas_udf("double")
+    def sigmoid(x: pd.Series) -> pd.Series:
+        return 0.5 * (1 + np.tanh(0.5 * x))
 
-@F.pandas_udf("array<double>")
-def vector_sum(v: pd.Series) -> list[float]:
-    return np.sum(np.stack(v.to_numpy()), axis=0).tolist()
+    return sigmoid
 
 
-@F.udtf(returnType="pos int, value double")
-class FeatureRows:
-    def eval(self, values: list[float]) -> Iterator[tuple[int, float]]:
-        yield from enumerate(values or [])
+def vector_sum():
+    """Sum of arrays by position. Spark gives such a function a whole group at once, in one task and without partial
+    sums: it shows the aggregate interface, while `vectors.sums` and `vectors.arrow_sums` serve large groups."""
+
+    @F.pandas_udf("array<double>")
+    def vector_sum(v: pd.Series) -> list[float]:
+        total = 0.0
+        for x in v:
+            total = total + np.asarray(x)
+        return np.asarray(total).tolist()
+
+    return vector_sum
+
+
+def feature_rows():
+    """Position and value of each entry of an array, as a table function."""
+
+    class FeatureRows:
+        def eval(self, values: list[float]) -> Iterator[tuple[int, float]]:
+            yield from enumerate(values or [])
+
+    return F.udtf(FeatureRows, returnType="pos int, value double")
 
 
 def register(spark: SparkSession) -> None:
     """glm_loss, glm_slope (by loss name, SQL expressions), dot, sigmoid, vector_sum, feature_rows."""
-    spark.udf.register("sigmoid", sigmoid)
-    spark.udf.register("vector_sum", vector_sum)
-    spark.udtf.register("feature_rows", FeatureRows)
+    spark.udf.register("sigmoid", sigmoid())
+    spark.udf.register("vector_sum", vector_sum())
+    spark.udtf.register("feature_rows", feature_rows())
     for name, body in {
         "glm_loss(kind STRING, y DOUBLE, a DOUBLE) RETURNS DOUBLE": "CASE kind WHEN 'squared' THEN (a - y) * (a - y) WHEN 'hinge' THEN greatest(0e0, 1e0 - y * a) ELSE greatest(-y * a, 0e0) + log1p(exp(-abs(y * a))) END",
         "glm_slope(kind STRING, y DOUBLE, a DOUBLE) RETURNS DOUBLE": "CASE kind WHEN 'squared' THEN 2e0 * (a - y) WHEN 'hinge' THEN CASE WHEN y * a < 1e0 THEN -y ELSE 0e0 END ELSE -y / (1e0 + exp(y * a)) END",
