@@ -1,7 +1,6 @@
 """Secret scan with a trigram index.
 
-Each rule's regular expression comes with its mandatory strings (alternatives of strings that must
-all be there); from these a Boolean query over trigrams follows. Texts are indexed block by
+Each rule's Boolean query over trigrams is derived from its regular expression (`regex_trigrams`). Texts are indexed block by
 block: postings (trigram -> texts) for the trigrams that some query has, found by one pass
 over the block's bytes in lower case. Postings are intersected and united as the query says,
 and only the candidates are verified by the regular expression. Rules without a mandatory trigram scan
@@ -23,33 +22,32 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starfit.llm.common import LOWER, id_and_text, slices, table, text_buffer
+from starfit.llm.regex_trigrams import derive
 
 
 @dataclass(frozen=True)
 class Rule:
     kind: str
     regex: str
-    #: One of these must hold: all strings of it occur (case ignored). Empty: scan every text.
-    needs: tuple[tuple[str, ...], ...] = ()
     ignore_case: bool = False
     #: Group whose length counts, and the least length; shorter matches are dropped after matching.
     group: int = 0
     least: int = 0
 
+    @property
+    def flags(self) -> int:
+        return re.ASCII | (re.IGNORECASE if self.ignore_case else 0)
+
     def trigrams(self) -> list[set[int]]:
         """The query: any of these sets, whose trigrams must all be in a text."""
-        return [{code(s[i : i + 3].lower().encode()) for s in some for i in range(len(s) - 2)} for some in self.needs]
-
-
-def code(three: bytes) -> int:
-    return three[0] << 16 | three[1] << 8 | three[2]
+        return derive(self.regex, self.flags)
 
 
 #: Rules that the result of a scan must always have, in the order of ties.
 BASE = (
-    Rule("assign", r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", (("password",), ("passwd",), ("secret",), ("token",), ("apikey",), ("api_key",)), True, 2, 6),
-    Rule("access", r"AKIA[A-Z0-9]+", (("AKIA",),), False, 0, 20),
-    Rule("hex", r"(?<![0-9a-f])[0-9a-f]{24,}", (), False, 0, 24),
+    Rule("assign", r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", True, 2, 6),
+    Rule("access", r"AKIA[A-Z0-9]+", False, 0, 20),
+    Rule("hex", r"(?<![0-9a-f])[0-9a-f]{24,}", False, 0, 24),
 )
 #: After a key's header: all up to its END line; without one, the header fields and base64 lines that follow (line ends may be escaped).
 KEY_BODY = (
@@ -58,11 +56,11 @@ KEY_BODY = (
 )
 #: Further formats that are public knowledge.
 MORE = (
-    Rule("github", r"gh[pousr]_[A-Za-z0-9]{36,}", (("ghp_",), ("gho_",), ("ghu_",), ("ghs_",), ("ghr_",))),
-    Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}", (("xoxa-",), ("xoxb-",), ("xoxp-",), ("xoxr-",), ("xoxs-",))),
-    Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]+", (("eyJ", ".eyJ"),)),
-    Rule("pem", r"-----BEGIN ([A-Z ]*PRIVATE KEY)-----" + KEY_BODY, (("-----BEGIN ", "PRIVATE KEY-----"),)),
-    Rule("google", r"AIza[A-Za-z0-9_-]{35}", (("AIza",),)),
+    Rule("github", r"gh[pousr]_[A-Za-z0-9]{36,}"),
+    Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
+    Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]+"),
+    Rule("pem", r"-----BEGIN ([A-Z ]*PRIVATE KEY)-----" + KEY_BODY),
+    Rule("google", r"AIza[A-Za-z0-9_-]{35}"),
 )
 RULES = BASE + MORE
 
@@ -97,7 +95,7 @@ class Index:
 
 class Scanner:
     def __init__(self, rules: tuple[Rule, ...] = RULES):
-        self.rules = [(r, re.compile(r.regex, re.ASCII | (re.IGNORECASE if r.ignore_case else 0)), r.trigrams()) for r in rules]
+        self.rules = [(r, re.compile(r.regex, r.flags), r.trigrams()) for r in rules]
         self.wanted = np.zeros(1 << 24, bool)
         for _, _, query in self.rules:
             self.wanted[[t for every in query for t in every]] = True
