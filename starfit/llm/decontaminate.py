@@ -3,128 +3,191 @@
 Texts are lower-cased (A-Z) and cut into words. Every benchmark window is a pattern over
 words; patterns of one length form a group with a table of shifts: the block of the last
 two words (one for one-word patterns) hashes to the distance by which a window ending
-there can be moved on without missing a pattern. The distances are not used to move on: all
-positions are hashed at once, and the table filters out those whose shift isn't zero. For the
-rest a bucket by the hash of that suffix block lists the patterns, and the words' bytes
-are compared directly.
+there can be moved on without missing a pattern. All texts of a slice are searched in
+lockstep, as lanes that each move on by their own shifts, so blocks in between are never looked at. Where the shift is zero,
+a bucket by the hash of the suffix block lists patterns; of those with the window's hash
+the words' bytes are compared directly.
+
+The benchmark is cut into stretches of words on the executors and searched for in blocks of at most about
+`pattern_limit` bytes, of which the driver holds one at a time; a benchmark beyond it takes several passes, each written
+to the shared folder before its block is released.
 
 Null texts have no words; items without words have no window; an item listed twice counts
-once; repeated documents are judged each by itself; empty tables give empty results.
-Further columns of the input are ignored. The patterns are sent to all tasks, so their
-bytes are checked against `pattern_limit`; beyond it they are searched in several passes.
+once; a null item_id counts as the empty string; repeated documents are judged each by itself; empty tables give empty
+results. Further columns of the input are ignored by `scan` and passed on by `keep_clean`.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from starfit.llm.common import LOWER, ROLL, id_and_text, mixed, slices, span_hashes, table, text_buffer, word_spans
+from starfit.llm.common import LOWER, ROLL, cut, id_and_text, mixed, slices, span_hashes, table, text_buffer, window_hashes, word_spans
 
 #: Bytes of words: digits, letters (after lower-casing), and all of non-ASCII characters.
 WORD = np.zeros(256, bool)
 WORD[0x30:0x3A] = WORD[0x61:0x7B] = WORD[0x80:] = True
-SHIFT_BITS = 17
-
-
-def words_of(text: str | None) -> list[bytes]:
-    raw = LOWER[np.frombuffer((text or "").encode(), np.uint8)]
-    s, e, _ = word_spans(raw, np.array([0, len(raw)]), WORD[raw])
-    return [raw[a:b].tobytes() for a, b in zip(s, e)]
-
-
-def windows(items, width: int) -> dict[tuple[bytes, ...], set[str]]:
-    """Each window's words and the items (as strings) that have it."""
-    found: dict[tuple[bytes, ...], set[str]] = {}
-    for item, text in items:
-        words = words_of(text)
-        for i in range(max(1, len(words) - width + 1)) if words else ():
-            found.setdefault(tuple(words[i : i + width]), set()).add(str(item))
-    return found
+#: Words of a stretch of an item, and positions of a lane.
+STRETCH, LANE = 4096, 128
 
 
-class Searcher:
-    """Shift tables and suffix buckets of all patterns, by pattern length."""
+def stretches(benchmark: DataFrame, width: int) -> DataFrame:
+    """item, words (lower-cased, joined by spaces): every window lies in one stretch, which overlaps the next by width - 1 words."""
+    rows = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item"), F.coalesce("text", F.lit("")).alias("text"))
 
-    def __init__(self, patterns: dict[tuple[bytes, ...], set[str]]):
+    def run(batches):
+        for b in slices(batches):
+            raw, off = text_buffer(b.column(1))
+            raw = LOWER[raw]
+            s, e, first = word_spans(raw, off, WORD[raw])
+            at, words = [], []
+            for i, (a, z) in enumerate(zip(first.tolist(), first[1:].tolist())):
+                for k in range(a, z, STRETCH):
+                    if k == a or z - k >= width:
+                        at.append(i)
+                        words.append(b" ".join(raw[s[j] : e[j]].tobytes() for j in range(k, min(z, k + STRETCH + width - 1))))
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at, pa.int64())), pa.array(words, pa.binary())], ["item", "words"])
+
+    return rows.mapInArrow(run, "item string, words binary").distinct()
+
+
+class Group:
+    """Patterns of one length: the shift table, the suffix buckets, and the patterns in the order of their hashes."""
+
+    def __init__(self, length: int, start: np.ndarray, item: np.ndarray, h: np.ndarray):
+        self.length, self.block = length, min(2, length)
+        last = length - self.block
+        #: At least eight slots for each block, so that most blocks of other texts keep the full shift.
+        self.down = np.uint64(64 - min(24, max(12, int(8 * len(start) * (last + 1)).bit_length())))
+        self.shift = np.full(1 << (64 - int(self.down)), last + 1, np.int64)
+        for j in range(last + 1):  # later blocks lie nearer to the end: smaller shifts
+            self.shift[(self.blocks(h, start + j) >> self.down).astype(np.int64)] = last - j
+        self.suffixes = np.unique(self.blocks(h, start + last))
+        whole = window_hashes(h, length)[start]
+        order = np.argsort(whole, kind="stable")
+        self.whole, self.start, self.item = whole[order], start[order], item[order]
+
+    def blocks(self, h: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Hash of the block that begins at each of these words."""
+        return mixed(h[at] * ROLL + h[at + 1]) if self.block == 2 else mixed(h[at] * ROLL)
+
+    def candidates(self, h: np.ndarray, first: np.ndarray) -> np.ndarray:
+        """First words of the windows whose last block is a pattern's. Every lane moves on by the shift of its block."""
+        last = self.length - self.block
+        begin, end = first[:-1] + last, first[1:] - self.block + 1
+        lanes = np.maximum(0, -(-(end - begin) // LANE))
+        text = np.repeat(np.arange(len(begin)), lanes)
+        now = begin[text] + LANE * (np.arange(len(text)) - np.repeat(np.cumsum(lanes) - lanes, lanes))
+        stop, found = np.minimum(now + LANE, end[text]), []
+        while len(now):
+            own = self.blocks(h, now)
+            by = self.shift[(own >> self.down).astype(np.int64)]
+            zero = np.flatnonzero(by == 0)
+            if len(zero):
+                at = np.searchsorted(self.suffixes, own[zero])
+                found.append(now[zero[self.suffixes[np.minimum(at, len(self.suffixes) - 1)] == own[zero]]])
+            now = now + np.maximum(by, 1)
+            going = now < stop
+            now, stop = now[going], stop[going]
+        return np.concatenate(found) - last if found else np.zeros(0, np.int64)
+
+
+class Patterns:
+    """All windows of a block of stretches."""
+
+    def __init__(self, items: list[str], words: list[bytes], width: int):
+        self.names = sorted(set(items))
+        number = {x: k for k, x in enumerate(self.names)}
+        item = np.array([number[x] for x in items], np.int64)
+        self.raw = np.frombuffer(b" ".join(words), np.uint8)
+        self.s, self.e, _ = word_spans(self.raw, np.array([0, len(self.raw)]), self.raw != 0x20)
+        h = span_hashes(self.raw, self.s, self.e)
+        size = np.array([w.count(b" ") + 1 for w in words], np.int64)
+        first = np.concatenate([[0], np.cumsum(size)])[:-1]
         self.groups = []
-        for length in sorted({len(p) for p in patterns}):
-            chosen = [(p, sorted(v)) for p, v in sorted(patterns.items()) if len(p) == length]
-            joined = np.frombuffer(b" ".join(w for p, _ in chosen for w in p), np.uint8)
-            s, e, _ = word_spans(joined, np.array([0, len(joined)]), joined != 0x20)
-            blocks = self.blocks(span_hashes(joined, s, e).reshape(len(chosen), length))
-            block = min(2, length)
-            shift = np.full(1 << SHIFT_BITS, length - block + 1, np.uint8 if length < 250 else np.int32)
-            for j in range(blocks.shape[1]):  # later blocks lie nearer to the end: smaller shifts
-                at = (blocks[:, j] >> np.uint64(64 - SHIFT_BITS)).astype(np.int64)
-                shift[at] = np.minimum(shift[at], blocks.shape[1] - 1 - j)
-            buckets: dict[int, list[int]] = {}
-            for k, h in enumerate(blocks[:, -1].tolist()):
-                buckets.setdefault(h, []).append(k)
-            self.groups.append((length, shift, np.array(sorted(buckets), np.uint64), buckets, [(b" ".join(p), v) for p, v in chosen]))
-
-    @staticmethod
-    def blocks(h: np.ndarray) -> np.ndarray:
-        """Hash of each pair of neighbouring words along the last axis (or of each word, if alone)."""
-        return mixed(h[..., :-1] * ROLL + h[..., 1:]) if h.shape[-1] > 1 else mixed(h * ROLL)
+        for length in np.unique(np.minimum(size, width)).tolist():
+            own = np.flatnonzero(np.minimum(size, width) == length)
+            count = size[own] - length + 1
+            start = np.repeat(first[own], count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+            self.groups.append(Group(length, start, np.repeat(item[own], count), h))
+
+    def words(self, start: int, length: int) -> bytes:
+        return self.raw[self.s[start] : self.e[start + length - 1]].tobytes()
 
     def search(self, raw: np.ndarray, off: np.ndarray):
         """Words before each text, whether each word is hit, and the items of each text that has any."""
         raw = LOWER[raw]
         s, e, first = word_spans(raw, off, WORD[raw])
-        n = len(s)
-        hit = np.zeros(n + 1, np.int32)
+        hit = np.zeros(len(s) + 1, np.int32)
         items: dict[int, set[str]] = {}
-        if n:
-            h = span_hashes(raw, s, e)
-            pair = mixed(h[:-1] * ROLL + h[1:])
-            for length, shift, keys, buckets, patterns in self.groups:
-                block = min(2, length)
-                ends = pair if block == 2 else mixed(h * ROLL)
-                if not len(ends):
-                    continue
-                look = np.flatnonzero(shift[(ends >> np.uint64(64 - SHIFT_BITS)).astype(np.int64)] == 0)
-                found = np.searchsorted(keys, ends[look])
-                look = look[keys[np.minimum(found, len(keys) - 1)] == ends[look]]
-                begin = look + block - length  # first word of the window that ends with this block
-                look, begin = look[begin >= 0], begin[begin >= 0]
-                doc = np.searchsorted(first, begin, side="right") - 1
-                inside = begin + length <= first[doc + 1]
-                for b, k, d in zip(begin[inside].tolist(), ends[look[inside]].tolist(), doc[inside].tolist()):
-                    words = b" ".join(raw[s[i] : e[i]].tobytes() for i in range(b, b + length))
-                    for p in buckets[k]:
-                        if patterns[p][0] == words:
-                            hit[b] += 1
-                            hit[b + length] -= 1
-                            items.setdefault(d, set()).update(patterns[p][1])
-        return first, np.cumsum(hit[:n]) > 0, items
-
-
-def pattern_rows(benchmark: DataFrame, limit: int) -> list[list[tuple]]:
-    """The benchmark in blocks of at most `limit` bytes of text each, read one block at a time."""
-    rows = benchmark.select(F.col("item_id").cast("string").alias("item"), F.coalesce("text", F.lit("")).alias("text"))
-    blocks, held = [[]], 0
-    for r in rows.toLocalIterator():
-        held += len(r["text"])
-        if held > limit and blocks[-1]:
-            blocks.append([])
-            held = len(r["text"])
-        blocks[-1].append((r["item"], r["text"]))
-    return blocks
+        h = span_hashes(raw, s, e) if len(s) else s
+        for g in self.groups if len(s) else ():
+            begin = g.candidates(h, first)
+            if not len(begin):
+                continue
+            whole = window_hashes(h, g.length)[begin]
+            lo, hi = np.searchsorted(g.whole, whole), np.searchsorted(g.whole, whole, side="right")
+            some = np.flatnonzero(lo < hi)
+            doc = np.searchsorted(first, begin, side="right") - 1
+            for b, a, z, d in zip(begin[some].tolist(), lo[some].tolist(), hi[some].tolist(), doc[some].tolist()):
+                words = b" ".join(raw[s[i] : e[i]].tobytes() for i in range(b, b + g.length))
+                same = [p for p in range(a, z) if self.words(g.start[p], g.length) == words]
+                if same:
+                    hit[b] += 1
+                    hit[b + g.length] -= 1
+                    items.setdefault(d, set()).update(self.names[g.item[p]] for p in same)
+        return first, np.cumsum(hit[:-1]) > 0, items
+
+
+class Block:
+    """What is sent to the tasks: stretches; a worker makes the tables once."""
+
+    def __init__(self, items: list[str], words: list[bytes], width: int):
+        self.parts, self.made = (items, words, width), None
+
+    def __getstate__(self):
+        return {"parts": self.parts, "made": None}
+
+    def patterns(self) -> Patterns:
+        if self.made is None:
+            self.made = Patterns(*self.parts)
+        return self.made
+
+
+def blocks(benchmark: DataFrame, width: int, limit: int) -> Iterator[tuple[Block, bool]]:
+    """Blocks of the benchmark, and whether each is the last. A block holds about half of `limit` bytes if there are several,
+    as stretches are dealt by hash; the driver has one at a time."""
+    found = cut(stretches(benchmark, width))
+    size = found.agg(F.sum(F.octet_length("words") + F.octet_length("item") + F.lit(64))).first()[0] or 0
+    n = 1 if size <= limit else -(-2 * size // limit)
+    for k in range(n):
+        rows = found if n == 1 else found.where(F.pmod(F.xxhash64("item", "words"), F.lit(n)) == k)
+        got = rows.toArrow()
+        yield Block(got.column("item").to_pylist(), got.column("words").to_pylist(), width), k == n - 1
+
+
+def passes(docs: DataFrame, benchmark: DataFrame, width: int, limit: int, one) -> DataFrame:
+    """docs after one map a block. All but the last are written, so that a block can be released."""
+    for block, last in blocks(benchmark, width, limit):
+        shared = docs.sparkSession.sparkContext.broadcast(block)
+        docs = one(docs, shared)
+        if not last:
+            docs = cut(docs)
+            shared.unpersist()
+    return docs
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, width: int = 10, pattern_limit: int = 32_000_000, keep: list[str] | None = None) -> DataFrame:
     """Each document's words, hit words and sorted items; `keep` names columns that are passed on.
-    Every block of patterns is one more pass of the same tasks over the rows; between
-    passes a row carries the words hit so far as bits."""
+    Between the passes of several blocks a row carries the words hit so far as bits."""
     keep = ["doc_id"] if keep is None else keep
     out = docs.select(*keep, F.coalesce("text", F.lit("")).alias("__text"), F.array().cast("array<string>").alias("items"), F.lit(b"").alias("__bits"))
     out = out.withColumns({"n_words": F.lit(0).cast("long"), "n_hit": F.lit(0).cast("long")})
-    for rows in pattern_rows(benchmark, pattern_limit):
-        out = one_pass(out, docs.sparkSession.sparkContext.broadcast(windows(rows, width)))
-    return out.drop("__text", "__bits")
+    return passes(out, benchmark, width, pattern_limit, one_pass).drop("__text", "__bits")
 
 
 def one_pass(docs: DataFrame, shared) -> DataFrame:
@@ -132,13 +195,12 @@ def one_pass(docs: DataFrame, shared) -> DataFrame:
     at = {c: names.index(c) for c in ("__text", "items", "__bits", "n_words", "n_hit")}
 
     def run(batches):
-        searcher = Searcher(shared.value)
+        patterns = shared.value.patterns()
         for b in slices(batches, "__text"):
-            first, hit, items = searcher.search(*text_buffer(b.column(at["__text"])))
+            first, hit, items = patterns.search(*text_buffer(b.column(at["__text"])))
             cols = list(b.columns)
-            before = cols[at["__bits"]].to_pylist()
             bits = []
-            for i, bit in enumerate(before):
+            for i, bit in enumerate(cols[at["__bits"]].to_pylist()):
                 own = hit[first[i] : first[i + 1]]
                 if bit:
                     own |= np.unpackbits(np.frombuffer(bit, np.uint8), count=len(own)).astype(bool)
@@ -156,17 +218,17 @@ def one_pass(docs: DataFrame, shared) -> DataFrame:
 def keep_clean(docs: DataFrame, benchmark: DataFrame, width: int = 10, pattern_limit: int = 32_000_000) -> DataFrame:
     """The rows of docs (all columns, text unchanged) in which no window occurs; a pass a block of patterns."""
     at = docs.columns.index("text")
-    for rows in pattern_rows(benchmark, pattern_limit):
-        shared = docs.sparkSession.sparkContext.broadcast(windows(rows, width))
 
-        def run(batches, shared=shared):
-            searcher = Searcher(shared.value)
+    def without(now: DataFrame, shared) -> DataFrame:
+        def run(batches):
+            patterns = shared.value.patterns()
             for b in slices(batches):
-                _, _, items = searcher.search(*text_buffer(b.column(at)))
+                _, _, items = patterns.search(*text_buffer(b.column(at)))
                 yield b.take(pa.array([i for i in range(b.num_rows) if i not in items], pa.int64())) if items else b
 
-        docs = docs.mapInArrow(run, docs.schema)
-    return docs
+        return now.mapInArrow(run, now.schema)
+
+    return passes(docs, benchmark, width, pattern_limit, without)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
