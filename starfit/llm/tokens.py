@@ -7,8 +7,9 @@ so count[i] = count[j] + 1, without encoding any prefix anew. A text's counts ad
 pieces; only the last piece (and white space before it) of a prefix is cut afresh.
 
 Results per piece are kept in a bounded dictionary, since pieces repeat. Texts that hold a special token's
-string are cut there first, as the library does. The library itself is used for texts with characters
-beyond U+02FF or control characters, where versions of Unicode tables could differ.
+string are cut there first, as the library does. Pieces come from a regular expression; for texts with characters
+beyond U+02FF or control characters, where versions of Unicode tables could differ, from the library's own
+pre-tokenizer, which gives their places. Counting is the same for all of them; no text is encoded by the library.
 
 Null text counts as empty (no tokens); rows are counted each by itself, repeated or not;
 an empty table gives an empty result; other columns of the input are ignored.
@@ -38,6 +39,9 @@ def _class(kind: str) -> str:
 L, N = _class("L"), _class("N")
 SPACE = r"\t\n\x0b\x0c\r \xa0"
 BYTE_PIECES = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{L}]+| ?[{N}]+| ?[^{SPACE}{L}{N}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
+#: The characters of the Unicode property White_Space; contractions that a cut takes apart.
+SPACE_RUN = re.compile("[\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]+")
+CONTRACTIONS = frozenset(["'re", "'ve", "'ll"])
 WORD_PIECES = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{L}]+|[{N}]|[^{SPACE}{L}{N}]+")
 
 
@@ -143,47 +147,61 @@ class PrefixCounter:
         self.split = re.compile("(" + "|".join(map(re.escape, self.pairs.specials)) + ")").split if self.pairs.specials else lambda t: [t]
         self.totals = Cache(lambda p: self.pairs.prefixes(p.encode())[-1])
 
+    def spans(self, text: str) -> list[tuple[int, int]]:
+        """Where the pieces of a text without special strings begin and end."""
+        if OTHER.search(text):
+            return [at for _, at in self.library.pre_tokenizer.pre_tokenize_str(text)]
+        return [m.span() for m in BYTE_PIECES.finditer(text)]
+
+    def pieces(self, text: str) -> list[str]:
+        return [text[s:e] for s, e in self.spans(text)] if OTHER.search(text) else BYTE_PIECES.findall(text)
+
     def total(self, text: str) -> int:
         """Tokens of the whole text."""
-        if OTHER.search(text):
-            return len(self.library.encode(text, add_special_tokens=False).ids)
         at, n = self.totals.__getitem__, 0
         if "<|" not in text:
-            return sum(map(at, BYTE_PIECES.findall(text)))
+            return sum(map(at, self.pieces(text)))
         for k, part in enumerate(self.split(text)):
-            n += 1 if k % 2 else sum(map(at, BYTE_PIECES.findall(part)))
+            n += 1 if k % 2 else sum(map(at, self.pieces(part)))
         return n
 
-    def prefixes(self, text: str) -> np.ndarray:
-        """Tokens of text[:i] for i = 0 .. len(text), over whole characters."""
-        if OTHER.search(text) or any(s in text for s in self.pairs.specials):
-            return np.array([len(self.library.encode(text[:i], add_special_tokens=False).ids) for i in range(len(text) + 1)])
+    def own_prefixes(self, body: str) -> np.ndarray:
+        """Tokens of body[:i], body being one piece, for i = 1 .. len(body), over whole characters."""
+        ends = np.cumsum([len(c.encode()) for c in body])
+        return np.array(self.pairs.prefixes(body.encode()))[ends]
+
+    def plain_prefixes(self, text: str) -> np.ndarray:
+        """Of a text in which special strings, if any, are ordinary text. Where cutting a text makes other pieces than the whole has,
+        which is in runs of white space and in contractions of three characters, those are counted as a cut makes them."""
         out = np.zeros(len(text) + 1, np.int64)
-        pieces = [m.span() for m in BYTE_PIECES.finditer(text)]
         before = 0
-        for k, (s, e) in enumerate(pieces):
+        for s, e in self.spans(text):
             body = text[s:e]
-            ends = np.cumsum([len(c.encode()) for c in body])
-            own = np.array(self.pairs.prefixes(body.encode()))[ends]
+            own = self.own_prefixes(body)
             out[s + 1 : e + 1] = before + own
-            # Where cutting here makes other pieces, cut the tail afresh: after white space, and inside 're, 'll and the like.
-            run = s
-            if body[0] == " " and not body.isspace():
-                while run and text[run - 1].isspace():
-                    run -= 1
-                held = out[run]
-                out[s + 1] = held + sum(map(self.totals.__getitem__, BYTE_PIECES.findall(text[run : s + 1])))
-            elif body.isspace():
-                run = s
-                while run and text[run - 1].isspace():
-                    run -= 1
-                held = out[run]
-                for i in range(s + 1, e + 1):
-                    out[i] = held + sum(map(self.totals.__getitem__, BYTE_PIECES.findall(text[run:i])))
-            elif body[0] == "'" and len(body) > 1:
+            if body in CONTRACTIONS:
                 for i in range(s + 1, e):
-                    out[i] = before + sum(map(self.totals.__getitem__, BYTE_PIECES.findall(text[s:i])))
+                    out[i] = before + sum(map(self.totals.__getitem__, self.pieces(text[s:i])))
+            before += int(own[-1])
+        for m in SPACE_RUN.finditer(text):  # at the end of a text, a whole run is one piece
+            out[m.start() + 1 : m.end() + 1] = out[m.start()] + self.own_prefixes(m[0])
+        return out
+
+    def prefixes(self, text: str) -> np.ndarray:
+        """Tokens of text[:i] for i = 0 .. len(text), over whole characters, in one pass; a part before a special string takes two,
+        as a prefix that ends inside the string has it as ordinary text."""
+        out = np.zeros(len(text) + 1, np.int64)
+        parts, at, before = self.split(text), 0, 0
+        for k in range(0, len(parts), 2):
+            own = self.plain_prefixes(parts[k])
+            end = at + len(parts[k])
+            out[at : end + 1] = before + own
             before += int(own[-1])
+            if k + 1 < len(parts):
+                name = parts[k + 1]
+                out[end + 1 : end + len(name)] = before - own[-1] + self.plain_prefixes(parts[k] + name)[len(parts[k]) + 1 : -1]
+                before, at = before + 1, end + len(name)
+                out[at] = before
         return out
 
     def fit(self, text: str, budget: int) -> int:
