@@ -6,7 +6,7 @@ neighbouring pairs hash to a fixed number of weights. A text is a sparse vector
 the root of its tokens); its score is the logistic function of a sparse dot product.
 
 Learning takes at most `bound` labelled rows, those whose hashed id is smallest, in that
-order; scoring is a map over all rows. Null and empty texts score by the intercept alone; rows without a
+order; of several rows with one id it takes one, that of the least vector. Scoring is a map over all rows. Null and empty texts score by the intercept alone; rows without a
 label are scored only; a document labelled twice learns from its largest label; repeated rows score
 alike; with no labels at all every score is one half; empty tables give no rows. Further columns of
 the input are ignored, except by `keep_good`, which passes them on.
@@ -104,12 +104,17 @@ def learn(docs: DataFrame, labels: DataFrame, bound: int = BOUND, passes: int =
             yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(at, pa.binary()), pa.array(x, pa.binary())], ["o", "doc_id", "y", "at", "x"])
 
     seen = rows.mapInArrow(vectors, f"o long, doc_id {rows.schema['doc_id'].dataType.simpleString()}, y int, at binary, x binary")
-    got = sorted(seen.limit(2 * bound).collect(), key=lambda r: (r["o"], r["doc_id"], r["at"], r["x"]))
+    one = seen.groupBy("o", "doc_id", "y").agg(F.min(F.struct("at", "x")).alias("v")).select("o", "doc_id", "y", "v.at", "v.x")
+    got = sorted(one.collect(), key=lambda r: (r["o"], r["doc_id"]))  # `bound` rows at most, a vector each
+    return train([(r["at"], r["x"], r["y"]) for r in got], size, passes)
+
+
+def train(rows: list[tuple], size: int, passes: int) -> np.ndarray:
+    """Weights after so many passes over rows of packed numbers of features, packed values, and label."""
     model = Leader(size + 1)
     for _ in range(passes):
-        for r in got:  # vectors stay packed on the driver and are opened one at a time
-            at = np.append(np.frombuffer(r["at"], "<u4").astype(np.int64), size)
-            model.learn(at, np.append(np.frombuffer(r["x"], "<f4").astype(float), 1.0), float(r["y"]))
+        for at, x, y in rows:  # packed until their turn
+            model.learn(np.append(np.frombuffer(at, "<u4").astype(np.int64), size), np.append(np.frombuffer(x, "<f4").astype(float), 1.0), float(y))
     return model.weights(np.arange(size + 1)).astype(np.float32)
 
 
@@ -122,22 +127,25 @@ def scores(raw: np.ndarray, off: np.ndarray, w: np.ndarray, bits: int = BITS) ->
     return 1 / (1 + np.exp(-np.clip((total[first[1:]] - total[first[:-1]]) / np.sqrt(np.maximum(n, 1)) + w[-1], -30, 30)))
 
 
-def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS) -> DataFrame:
-    """All columns of docs and `score` (a column of that name in docs is replaced)."""
-    docs = docs.drop("score")
+def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS, name: str = "score") -> DataFrame:
+    """All columns of docs and the score (a column of its name in docs is replaced)."""
+    docs = docs.drop(name)
     shared = docs.sparkSession.sparkContext.broadcast(weights)  # 2^bits weights, whatever the data
-    at, names = docs.columns.index("text"), [*docs.columns, "score"]
+    at, names = docs.columns.index("text"), [*docs.columns, name]
 
     def run(batches):
         for b in slices(batches):
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(scores(*text_buffer(b.column(at)), shared.value, bits))], names)
 
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("score", DoubleType())]))
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, DoubleType())]))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, least: float = 0.3) -> DataFrame:
-    """The rows of docs whose score is at least `least`, with their columns."""
-    return score(docs, learn(docs, labels)).where(F.col("score") >= least).select(*docs.columns)
+    """The rows of docs whose score is at least `least`, with all their columns, one called `score` included."""
+    name = "__score"
+    while name in docs.columns:
+        name += "_"
+    return score(docs, learn(docs, labels), name=name).where(F.col(name) >= least).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
