@@ -1,10 +1,12 @@
 """Language identification: a bidirectional gated recurrent network over bytes, in numpy.
 
 The network labels every byte of a text from a forward and a backward state; a document's
-probabilities are the mean over its bytes. Texts are read whole, as windows at whose edges
-the states start anew, so that windows of many texts make one matrix. Learning is
+probabilities are the mean over its bytes. Texts are read whole, in lanes, so that lanes of many texts make one
+matrix. A lane's states are carried in from `CONTEXT` bytes of the text before (or behind) it, not from the text's
+very beginning: states of texts of up to CONTEXT + 1 bytes are exact, those of longer ones differ by what the network
+still remembers after so many bytes, which a test bounds against a pass over whole texts. Learning is
 backpropagation through time with Adam on windows of a bounded sample (`BOUND` documents, those whose
-hashed id is smallest).
+hashed id is smallest; a repeated id gives its least row, a null id none).
 
 Null texts and texts without a letter are `und` with score 0; with nothing to learn from, every text is
 `und`. Documents without a language are only predicted; repeated rows get the same result; empty tables
@@ -25,7 +27,10 @@ from starfit.llm.common import crc_mod, slices, table, text_buffer
 #: Labelled documents that learning uses at most.
 BOUND = 2000
 HIDDEN = 8
+#: Bytes of a window in learning.
 WINDOW = 64
+#: Bytes of a lane in prediction, and of the neighbouring text that its states have seen on either side.
+LANE, CONTEXT = 192, 64
 LETTER = re.compile("[A-Za-z]")
 
 
@@ -136,25 +141,28 @@ class Network:
                     p[k] -= lr * (a / (1 - 0.9**step)) / (np.sqrt(b / (1 - 0.999**step)) + 1e-8)
         return losses
 
-    def documents(self, raw: np.ndarray, off: np.ndarray, block: int = 4096) -> np.ndarray:
-        """Mean probabilities [texts, langs] over every byte of every text; uniform for empty texts."""
+    def documents(self, raw: np.ndarray, off: np.ndarray, block: int = 2048) -> np.ndarray:
+        """Mean probabilities [texts, langs] over every byte of every text; uniform for empty texts. Texts are read in
+        lanes of LANE bytes; a lane's states start CONTEXT bytes before it (forward) and behind it (backward), or at the text's edge."""
         n, langs = len(off) - 1, len(self.langs)
         size = np.diff(off)
-        count = -(-size // WINDOW)
+        count = -(-size // LANE)
         doc = np.repeat(np.arange(n), count)
-        start = off[:-1][doc] + (np.arange(len(doc)) - np.repeat(np.cumsum(count) - count, count)) * WINDOW
-        length = np.minimum(WINDOW, off[1:][doc] - start)
-        order = np.argsort(length, kind="stable")  # full windows together, so that only few blocks need masks
+        start = off[:-1][doc] + (np.arange(len(doc)) - np.repeat(np.cumsum(count) - count, count)) * LANE
+        steps = CONTEXT + LANE + CONTEXT
+        # bytes of the text that a lane with its context has: from, to
+        low, high = np.maximum(0, off[:-1][doc] - start + CONTEXT), np.minimum(steps, off[1:][doc] - start + CONTEXT)
+        order = np.argsort((low == 0) & (high == steps), kind="stable")  # whole lanes together, as they need no masks
         pooled = np.zeros((n, langs))
-        padded = np.concatenate([raw, np.full(WINDOW, 32, np.uint8)])
+        padded = np.concatenate([np.full(CONTEXT, 32, np.uint8), raw, np.full(LANE + CONTEXT, 32, np.uint8)])
         k = self.sides[0].k
         for a in range(0, len(order), block):
             pick = order[a : a + block]
-            x = padded[start[pick][None, :] + np.arange(WINDOW)[:, None]]
-            short = length[pick]
-            mask = None if short[0] == WINDOW else (np.arange(WINDOW)[:, None] < short[None, :]).astype(np.float32)
-            logits = np.empty((WINDOW, len(pick), langs), np.float32)
-            for side, way in ((0, range(WINDOW)), (1, reversed(range(WINDOW)))):
+            x = padded[start[pick][None, :] + np.arange(steps)[:, None]]
+            at = np.arange(steps)[:, None]
+            mask = None if (low[pick] == 0).all() and (high[pick] == steps).all() else ((at >= low[pick]) & (at < high[pick])).astype(np.float32)
+            logits = np.empty((LANE, len(pick), langs), np.float32)
+            for side, way in ((0, range(CONTEXT + LANE)), (1, range(steps - 1, CONTEXT - 1, -1))):
                 p = self.sides[side].p
                 wx, gates = p["x"].copy(), 0.5 * p["gates"]
                 wx[:, : 2 * k] *= 0.5  # the sigmoid is written with tanh of half its argument
@@ -174,17 +182,18 @@ class Network:
                     h -= m
                     h *= g[:, :k]
                     h += m
-                    if mask is not None and side:
-                        h *= mask[t][:, None]  # behind a text's end the state stays zero
-                    if side:
-                        logits[t] += h @ w
-                    else:
-                        logits[t] = h @ w + self.out["b"]
+                    if mask is not None:
+                        h *= mask[t][:, None]  # outside the text the state stays zero
+                    if CONTEXT <= t < CONTEXT + LANE:
+                        if side:
+                            logits[t - CONTEXT] += h @ w
+                        else:
+                            logits[t - CONTEXT] = h @ w + self.out["b"]
             logits -= logits.max(axis=2, keepdims=True)
             np.exp(logits, out=logits)
             logits /= logits.sum(axis=2, keepdims=True)
             if mask is not None:
-                logits *= mask[:, :, None]
+                logits *= mask[CONTEXT : CONTEXT + LANE, :, None]
             total = logits.sum(axis=0)
             for c in range(langs):
                 pooled[:, c] += np.bincount(doc[pick], weights=total[:, c], minlength=n)
@@ -194,11 +203,11 @@ class Network:
 def learn(docs: DataFrame, bound: int = BOUND, held: tuple[int, int] = (3, 1), steps: int = 300) -> Network | None:
     """A network from rows with a language whose crc32 modulo held[0] is not held[1]; None if there are none."""
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.length("text") > 0) & (crc_mod(F.col("doc_id"), held[0]) != held[1]))
-    # Ids first, so that sorting moves no texts.
-    ids = known.select("doc_id", F.xxhash64("doc_id").alias("o")).orderBy("o", "doc_id").limit(bound).select("doc_id").distinct()
+    # Ids first, so that sorting moves no texts; a repeated id counts once.
+    ids = known.where(F.col("doc_id").isNotNull()).select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(bound)
     ids = docs.sparkSession.createDataFrame([tuple(r) for r in ids.collect()], ids.schema)
-    rows = known.join(F.broadcast(ids), "doc_id").select("doc_id", "lang", "text").limit(2 * bound).collect()
-    got = sorted(rows, key=lambda r: (r["doc_id"], r["lang"], r["text"]))
+    one = known.join(F.broadcast(ids), "doc_id").groupBy("doc_id").agg(F.min(F.struct("lang", "text")).alias("r"))
+    got = sorted(one.select("doc_id", "r.lang", "r.text").collect(), key=lambda r: r["doc_id"])  # `bound` texts at most
     if not got:
         return None
     langs = sorted({r["lang"] for r in got})
