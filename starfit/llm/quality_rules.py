@@ -1,7 +1,8 @@
 """Quality rules with adaptive thresholds (DataFrame functions only).
 
-Each document gets five counts. For every (lang, source) a mergeable KLL quantile
-sketch of each measure is built over the documents that pass the fixed base rule. A
+Each document gets five counts. For every (lang, source) a mergeable quantile sketch of
+each measure (counts of logarithmic buckets, so results are the same however rows are dealt) is
+built over the documents that pass the fixed base rule. A
 document is kept if the base rule passes and no measure lies beyond its group's fences,
 which come from tail quantiles: most texts have rates of zero, so quartiles say nothing.
 The merged sketches of a language only widen its groups' fences, the less the more rows a group has.
@@ -14,7 +15,9 @@ input are ignored.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import math
+
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from starfit.llm.common import cut, table
@@ -25,6 +28,8 @@ WINDOW = 8
 FEW = 3
 #: Rates with an adaptive upper fence: count, units, and the counts one event makes (a repeated window and its copy are 16 words).
 RATES = {"symbol_rate": ("n_symbols", "word_chars", 1), "dup_line_rate": ("n_dup_lines", "n_lines", 1), "repeat_rate": ("n_repeat_words", "n_words", 2 * WINDOW)}
+#: Ratio of a bucket's edges: quantiles are right within 2 %. The bucket of zero, and the slack of comparisons with an edge.
+GAMMA, ZERO, SLACK = 1.02, -(10**6), 1e-9
 #: All that is sketched; the mean word length has a lower fence, too.
 MEASURES = (*RATES, "word_length")
 
@@ -76,26 +81,54 @@ def repeated_words(h: str):
     return F.when(F.size(F.array_distinct(h)) < F.size(h), F.get(F.get(bound, F.lit(0)), F.lit(0))).otherwise(F.lit(0)).cast("long")
 
 
-def sketches(rated: DataFrame, k: int = 400) -> DataFrame:
-    """One mergeable sketch a measure for every (lang, source); partial sketches merge map-side,
-    so a hot source costs one small sketch a task."""
-    return rated.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n"), *[F.kll_sketch_agg_double(r, k).alias(r) for r in MEASURES])
+def bucket(value):
+    """The number of a value's bucket: bucket b holds all in (GAMMA^(b-1), GAMMA^b]; zero has its own."""
+    return F.when(value > 0, F.ceil(F.log(value) / F.lit(math.log(GAMMA)))).otherwise(F.lit(ZERO)).cast("int")
+
+
+def sketches(rated: DataFrame) -> DataFrame:
+    """lang, source, measure, bucket, n: a quantile sketch of each measure for every (lang, source), as counts of
+    logarithmic buckets. Sketches merge by adding counts, in any order with the same result; counts are added
+    before they are moved, so a hot source costs some hundred rows a task."""
+    values = F.array(*[F.struct(F.lit(r).alias("measure"), bucket(F.col(r)).alias("bucket")) for r in MEASURES])
+    long = rated.select("lang", "source", F.explode(values).alias("v")).select("lang", "source", "v.*")
+    return long.groupBy("lang", "source", "measure", "bucket").agg(F.count(F.lit(1)).alias("n"))
+
+
+def quantiles(sketch: DataFrame, keys: list[str]) -> DataFrame:
+    """keys, measure, n, and the buckets of the 1st, 5th and 9th deciles (of the value whose rank is that share of n, rounded up)."""
+    inside = Window.partitionBy(*keys, "measure")
+    up_to = F.sum("n").over(inside.orderBy("bucket").rowsBetween(Window.unboundedPreceding, 0))
+    placed = sketch.withColumns({"up_to": up_to, "all": F.sum("n").over(inside)})
+    at = lambda d: F.min(F.when(F.col("up_to") * 10 >= F.col("all") * d, F.col("bucket")))
+    return placed.groupBy(*keys, "measure").agg(F.max("all").alias("n"), *[at(d).alias(f"d{d}") for d in (1, 5, 9)])
+
+
+def edge(b: str, upper: bool):
+    """The upper or lower edge of a bucket."""
+    return F.when(F.col(b) == ZERO, 0.0).otherwise(F.pow(F.lit(GAMMA), F.col(b) if upper else F.col(b) - 1))
 
 
 def thresholds(own: DataFrame, reach: float = 2.0, least: int = 200) -> DataFrame:
     """Fences of each measure: the 9th decile and `reach` times its distance from the median,
     for the lower one the same with the 1st decile. Where the fence of the language's merged sketch is
     wider, a group of n rows is given the share least / (n + least) of the difference."""
-    merged = own.groupBy("lang").agg(*[F.kll_merge_agg_double(r).alias(f"all_{r}") for r in MEASURES])
-    both = own.join(merged, own["lang"].eqNullSafe(merged["lang"])).drop(merged["lang"])
-    share = F.lit(float(least)) / (F.col("n") + F.lit(least))
+    merged = own.groupBy("lang", "measure", "bucket").agg(F.sum("n").alias("n"))
 
-    def fence(r: str, p: float):
-        q = lambda c, x: F.kll_sketch_get_quantile_double(F.col(c), F.lit(x))
-        its, wide = (q(c, p) + F.lit(reach) * (q(c, p) - q(c, 0.5)) for c in (r, f"all_{r}"))
-        return its + share * ((F.greatest if p > 0.5 else F.least)(its, wide) - its)
+    def fences(sketch: DataFrame, keys: list[str], suffix: str) -> DataFrame:
+        q = quantiles(sketch, keys)
+        high = edge("d9", True) + F.lit(reach) * (edge("d9", True) - edge("d5", True))
+        low = edge("d1", False) + F.lit(reach) * (edge("d1", False) - edge("d5", False))
+        return q.select(*keys, "measure", F.col("n").alias(f"n{suffix}"), high.alias(f"high{suffix}"), low.alias(f"low{suffix}"))
 
-    return both.select("lang", "source", *[fence(r, 0.9).alias(f"max_{r}") for r in MEASURES], fence("word_length", 0.1).alias("min_word_length"))
+    its = fences(own, ["lang", "source"], "")
+    wide = fences(merged, ["lang"], "_all").withColumnsRenamed({"lang": "all_lang", "measure": "all_measure"})
+    both = its.join(wide, its["lang"].eqNullSafe(wide["all_lang"]) & (its["measure"] == wide["all_measure"]))
+    share = F.lit(float(least)) / (F.col("n") + F.lit(least))
+    high = F.col("high") + share * (F.greatest("high", "high_all") - F.col("high"))
+    low = F.col("low") + share * (F.least("low", "low_all") - F.col("low"))
+    of = lambda r, x: F.max(F.when(F.col("measure") == r, x))
+    return both.groupBy("lang", "source").agg(*[of(r, high * (1 + SLACK)).alias(f"max_{r}") for r in MEASURES], of("word_length", low * (1 - SLACK)).alias("min_word_length"))
 
 
 def rated(counts: DataFrame) -> DataFrame:
