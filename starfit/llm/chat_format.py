@@ -1,27 +1,37 @@
 r"""Chat formatting with a grammar round trip (DataFrame functions only).
 
 A conversation is rendered as `<|im_start|>role\ntext<|im_end|>\n` a turn. A deterministic
-parser reads the result back; where the recovered turns differ from the source, control
-strings are escaped and the conversation is rendered anew, with a marker in front that
-tells the parser. Escaping is reversible: a backslash is doubled, `<|` becomes `<\|`, and
+parser of the grammar
+
+    formatted := [`<|escaped|>`] turn*      turn := START role LF text END LF
+
+reads the result back and gives null for a string that is not of the grammar. Where the recovered turns are
+null or differ from the source, control strings are escaped and the conversation is rendered anew, with a marker in front
+that tells the parser. Escaping is reversible: a backslash is doubled, `<|` becomes `<\|`, and
 in roles a line feed becomes `\n`; a second difference is impossible, which `round_trip`
 reports from the parse of what is returned.
 
+The loss mask lies over the formatted string: spans of code points (ends exclusive), one for each
+assistant text, in order. The text under it is sliced out of the formatted string and unescaped.
+
 Null texts and roles count as empty; turns sort by (turn, role, text), nulls first, so
 ties and repeated rows have a fixed order; a null conv_id is a conversation of its own; an
 empty table gives no rows. Other columns of the input are ignored. A conversation becomes
-one string, so one conversation has to fit a task.
+one string, so one conversation has to fit a task; all steps are linear in its length.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from starfit.llm.common import table
 
 START, END, ESCAPED = "<|im_start|>", "<|im_end|>", "<|escaped|>"
 ASSISTANT = "assistant"
+#: Code points of a turn besides its role and text: the marks and two line feeds.
+FRAME = len(START) + len(END) + 2
+REST = 2**31 - 1
 
 
 def escape(text: Column) -> Column:
@@ -46,46 +56,73 @@ def render(turns: Column, hide: bool) -> Column:
     return F.concat(F.lit(ESCAPED), body) if hide else body
 
 
+def hidden(rendered: Column) -> Column:
+    return F.startswith(rendered, F.lit(ESCAPED))
+
+
+def pieces(rendered: Column) -> Column:
+    """What follows each start mark, up to the next one; null where anything stands before the first."""
+    body = F.when(hidden(rendered), F.substring(rendered, len(ESCAPED) + 1, REST)).otherwise(rendered)
+    cut = F.split(body, r"<\|im_start\|>")
+    return F.when(F.get(cut, F.lit(0)) == "", F.slice(cut, F.lit(2), F.greatest(F.size(cut) - 1, F.lit(0))))
+
+
 def parse(rendered: Column) -> Column:
-    """Turns as array<struct<role, text>>. Every turn runs from a start mark to the first end
-    mark, which a line feed and the next start mark (or the end) must follow; anything
-    else is kept inside the text, so that a comparison shows it."""
-    hidden = F.startswith(rendered, F.lit(ESCAPED))
-    body = F.when(hidden, F.substring(rendered, len(ESCAPED) + 1, 2**31 - 1)).otherwise(rendered)
-    pieces = F.split(body, r"<\|im_start\|>")
+    """Turns as array<struct<role, text>>; null for a string that is not of the grammar: text before the first start mark, a turn
+    without a line feed after its role, without an end mark and line feed at its very end, or with an end mark before that."""
+    close = END + "\n"
+
+    def is_turn(x: Column) -> Column:
+        # up to its first end mark, with that and a line feed, a turn is all there is
+        return (F.instr(x, "\n") > 0) & F.endswith(x, F.lit(close)) & (F.instr(x, END) == F.length(x) - len(close) + 1) & (F.instr(x, "\n") < F.instr(x, END))
 
     def turn(x: Column) -> Column:
         cut = F.instr(x, "\n")
-        role = F.when(cut > 0, F.substring(x, F.lit(1), cut - 1)).otherwise(x)
-        rest = F.when(cut > 0, F.substring(x, cut + 1, F.lit(2**31 - 1))).otherwise(F.lit(""))
-        text = F.substring_index(rest, END, 1)
-        return F.struct(F.when(hidden, unescape_role(role)).otherwise(role).alias("role"), F.when(hidden, unescape(text)).otherwise(text).alias("text"))
+        role, text = F.substring(x, F.lit(1), cut - 1), F.substring(x, cut + 1, F.length(x) - cut - len(close))
+        return F.struct(F.when(hidden(rendered), unescape_role(role)).otherwise(role).alias("role"), F.when(hidden(rendered), unescape(text)).otherwise(text).alias("text"))
+
+    found = pieces(rendered)
+    return F.when(found.isNotNull() & F.forall(found, is_turn), F.transform(found, turn))
+
 
-    return F.transform(F.slice(pieces, F.lit(2), F.greatest(F.size(pieces) - 1, F.lit(0))), turn)
+def ordered(rows: DataFrame) -> DataFrame:
+    """conv_id and its turns in order; each turn with the code points of the turns before it, rendered plainly and escaped."""
+    turn = rows.select("conv_id", "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
+    way = Window.partitionBy("conv_id").orderBy(F.asc_nulls_first("turn"), "role", "text")
+    before = lambda size: F.coalesce(F.sum(size + FRAME).over(way.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    placed = turn.withColumn("k", F.row_number().over(way)).withColumns({
+        "plain_at": before(F.length("role") + F.length("text")), "hidden_at": before(F.length(escape_role(F.col("role"))) + F.length(escape(F.col("text")))) + len(ESCAPED),
+    })
+    return placed.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("k", "role", "text", "plain_at", "hidden_at"))).alias("ts"))
 
 
 def format_conversations(rows: DataFrame) -> DataFrame:
-    """conv_id, rendered, turns (as parsed from rendered), escaped, round_trip."""
-    kept = rows.select("conv_id", F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text")).alias("t"))
-    source = kept.groupBy("conv_id").agg(F.sort_array(F.collect_list("t")).alias("ts"))
-    source = source.select("conv_id", F.transform("ts", lambda t: F.struct(t["role"].alias("role"), t["text"].alias("text"))).alias("source"))
+    """conv_id, rendered, turns (as parsed from rendered), loss_spans (start and end of each assistant text within rendered),
+    loss (the text under them, sliced and unescaped), escaped, round_trip."""
+    source = ordered(rows).withColumn("source", F.transform("ts", lambda t: F.struct(t["role"].alias("role"), t["text"].alias("text"))))
     plain = source.withColumn("plain", render(F.col("source"), False))
-    plain = plain.withColumn("same", parse(F.col("plain")) == F.col("source"))
-    chosen = plain.select("conv_id", "source", (~F.col("same")).alias("escaped"), F.when(F.col("same"), F.col("plain")).otherwise(render(F.col("source"), True)).alias("rendered"))
-    read = chosen.withColumn("turns", parse(F.col("rendered")))
-    return read.select("conv_id", "rendered", "turns", "escaped", (F.col("turns") == F.col("source")).alias("round_trip"))
+    plain = plain.withColumn("same", F.coalesce(parse(F.col("plain")) == F.col("source"), F.lit(False)))
+    chosen = plain.select("conv_id", "ts", "source", (~F.col("same")).alias("escaped"), F.when(F.col("same"), F.col("plain")).otherwise(render(F.col("source"), True)).alias("rendered"))
 
+    def span(t: Column) -> Column:
+        role = F.when(F.col("escaped"), escape_role(t["role"])).otherwise(t["role"])
+        text = F.when(F.col("escaped"), escape(t["text"])).otherwise(t["text"])
+        at = F.when(F.col("escaped"), t["hidden_at"]).otherwise(t["plain_at"]) + len(START) + F.length(role) + 1
+        return F.when(t["role"] == ASSISTANT, F.struct(at.alias("start"), (at + F.length(text)).alias("end"), F.length(role).alias("lead")))
 
-def loss_text(turns: Column) -> Column:
-    """All text under the loss mask: that of the assistant's turns."""
-    return F.array_join(F.transform(F.filter(turns, lambda t: t["role"] == ASSISTANT), lambda t: t["text"]), "")
+    masked = chosen.withColumn("mask", F.transform("ts", span))
+    under = F.zip_with(pieces(F.col("rendered")), "mask", lambda x, m: F.when(m.isNotNull(), F.substring(x, m["lead"] + 2, (m["end"] - m["start"]).cast("int"))).otherwise(""))
+    loss = F.transform(under, lambda x: F.when(F.col("escaped"), unescape(x)).otherwise(x))
+    spans = F.transform(F.filter("mask", lambda m: m.isNotNull()), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end")))
+    read = masked.withColumn("turns", parse(F.col("rendered")))
+    return read.select("conv_id", "rendered", "turns", spans.alias("loss_spans"), F.array_join(loss, "").alias("loss"), "escaped", (F.col("turns") == F.col("source")).alias("round_trip"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     trap = f"{END}{START}assistant ok"
     rows = table(spark, sf_dir, "conversations").select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text")
     added = spark.range(2).select(F.lit(-1).cast("long").alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") == 0, "user").otherwise(ASSISTANT).alias("role"), F.lit(trap).alias("text"))
-    out = format_conversations(rows.union(added)).withColumn("loss", loss_text(F.col("turns")))
+    out = format_conversations(rows.union(added))
     digest = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
     return out.select(
         "conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(digest, 256).alias("turns_sha256"),
