@@ -78,14 +78,15 @@ def hash_rows(width: int, buckets: int):
             second = again & np.concatenate([[False], new[:-1]]) if len(h) else again  # the second of equals stands for all others
             keep = new | second
             h, at = h[keep], at[keep]
-            edges = np.searchsorted(((h >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32), np.arange(buckets + 1, dtype=np.uint64))
+            # only the buckets that the chunk has hashes of: the work is the chunk's, however many buckets there are
+            present, edges = np.unique(((h >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32), return_index=True)
             home, rows = chunk % buckets, []
-            for k in range(buckets):
-                lo, hi = int(edges[k]), int(edges[k + 1])
-                known = np.diff(np.sort(sure), prepend=0) if k == home else sure[:0]
-                if lo < hi or len(known):
-                    step = np.diff(h[lo:hi], prepend=h[lo : lo + 1]) if lo < hi else h[:0]
-                    rows.append((k, chunk, hi - lo, h[lo : lo + 1].tobytes(), packed(step), packed(at[lo:hi]), len(known), packed(known)))
+            for k, lo, hi in zip(present.tolist(), edges.tolist(), [*edges[1:].tolist(), len(h)]):
+                step = np.diff(h[lo:hi], prepend=h[lo : lo + 1])
+                rows.append((k, chunk, hi - lo, h[lo : lo + 1].tobytes(), packed(step), packed(at[lo:hi]), 0, b""))
+            if len(sure):
+                known = np.diff(np.sort(sure), prepend=0)
+                rows.append((home, chunk, 0, b"", b"", b"", len(known), packed(known)))
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.int32(), pa.binary()))], HASH_COLUMNS)
 
