@@ -14,11 +14,12 @@ Buckets of up to `SMALL` texts give all pairs. In larger ones each text is paire
 bucket's centre and its successor (in an order of the bucket's own, so that many buckets of the same texts give
 different pairs). That joins most of them into one group; `rest` then compares every text outside its bucket's
 leading group with all texts of the bucket that are not yet in a group with it, so no link of a
-large bucket is lost. All pairs are verified by their whole shingle sets.
+large bucket is lost. All pairs are verified by their whole shingle sets,
+as sets of 64-bit hashes of the shingles.
 
 Equal texts (lower-cased words) are grouped before anything else, by a 128-bit digest. Null text
 counts as empty, and texts without words are copies of each other; of rows that are the
-same in id and text one stays; an empty table gives an empty result; further columns are passed on.
+same in id and words one stays, the first in the order of their columns as JSON; an empty table gives an empty result; further columns are passed on.
 """
 
 from __future__ import annotations
@@ -140,7 +141,7 @@ def shingle_sets(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFra
             h, before = shingles(raw, off)
             real = digests(raw, off)  # a repeated id may have other texts too
             keep = [i for i, (d, x) in enumerate(zip(real, b.column(0).to_pylist())) if d == x]
-            blobs = [np.unique((h[before[i] : before[i + 1]] >> np.uint64(32)).astype("<u4")).tobytes() for i in keep]
+            blobs = [np.unique(h[before[i] : before[i + 1]]).astype("<u8").tobytes() for i in keep]
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(keep, pa.int64())), pa.array(blobs, pa.binary())], ["node", "set"])
 
     return cut(texts.mapInArrow(sets, "node binary, set binary").groupBy("node").agg(F.first("set").alias("set")))
@@ -154,7 +155,7 @@ def similar(known: DataFrame, pairs: DataFrame, least: float = SIMILAR) -> DataF
         for b in batches:
             keep = []
             for i, (x, y) in enumerate(zip(b.column(2), b.column(3))):
-                x, y = np.frombuffer(x.as_buffer(), "<u4"), np.frombuffer(y.as_buffer(), "<u4")
+                x, y = np.frombuffer(x.as_buffer(), "<u8"), np.frombuffer(y.as_buffer(), "<u8")
                 common = len(np.intersect1d(x, y, assume_unique=True))
                 if common >= least * (len(x) + len(y) - common):
                     keep.append(i)
@@ -197,13 +198,13 @@ def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFra
             x_root, lead = np.array(x_root), number.get(left.column("lead")[0].as_py())
             roots = list(number)
             x_bands, y_bands = (np.array(t.column("bands").to_pylist(), np.int64)[:, :band] for t in (left, right))
-            x_sets = [np.frombuffer(v.as_buffer(), "<u4") for v in left.column("set")]
+            x_sets = [np.frombuffer(v.as_buffer(), "<u8") for v in left.column("set")]
             size = np.array([len(v) for v in x_sets])
             values, owner = np.concatenate(x_sets), np.repeat(np.arange(len(size)), size)
             order = np.argsort(values, kind="stable")
             values, owner = values[order], owner[order]
             for n, v in enumerate(right.column("set")):
-                v = np.frombuffer(v.as_buffer(), "<u4")
+                v = np.frombuffer(v.as_buffer(), "<u8")
                 ask = (x_root != y_root[n]) & (np.minimum(size, len(v)) >= least * np.maximum(size, len(v)))
                 ask &= ~(x_bands == y_bands[n]).any(axis=1)
                 if y_root[n] != lead:  # both outside: once
@@ -244,4 +245,7 @@ def keep_one(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
     best = groups(docs, least).groupBy("root").agg(F.min(F.struct(F.col("id").isNull(), "id", "node")).alias("k"))
     best = best.select(F.col("k.id").alias("__id"), F.col("k.node").alias("__node"))
     kept = tagged(docs).join(best, (F.col("__digest") == F.col("__node")) & F.col("doc_id").eqNullSafe(F.col("__id")))
-    return kept.dropDuplicates(["__digest", "doc_id"]).select(*docs.columns)
+    # of rows that agree in id and words, the one whose columns come first as JSON
+    order = F.to_json(F.struct(*[F.xxhash64("text").alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns]))
+    one = kept.groupBy("__digest", "doc_id").agg(F.min_by(F.struct(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(docs.columns)]), order).alias("__r"))
+    return one.select(*[F.col(f"__r.c{i}").alias(c) for i, c in enumerate(docs.columns)])
