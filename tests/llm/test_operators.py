@@ -59,7 +59,7 @@ def brute_contaminated(texts, items, width=10):
     for item, text in items:
         w = WORD.findall(low(text or ""))
         for i in range(max(1, len(w) - width + 1)) if w else ():
-            pats.setdefault(tuple(w[i : i + width]), set()).add(str(item))
+            pats.setdefault(tuple(w[i : i + width]), set()).add("" if item is None else str(item))
     out = []
     for d, t in texts:
         w = WORD.findall(low(t))
@@ -77,9 +77,9 @@ def key(x):
     return str(x)
 
 
-@pytest.mark.parametrize("limit", [32_000_000, 60])
+@pytest.mark.parametrize("limit", [32_000_000, 30_000])
 def test_decontaminate(spark, odd, docs, sf, limit):
-    items = [(1, "Alpha beta GAMMA delta epsilon zeta eta theta iota kappa alpha"), (2, "few words"), (2, "few words"), (3, None), (4, "日本語"), (5, "???"), (6, "kappa alpha"), (7, "beta")]
+    items = [(1, "Alpha beta GAMMA delta epsilon zeta eta theta iota kappa alpha"), (2, "few words"), (2, "few words"), (3, None), (4, "日本語"), (5, "???"), (6, "kappa alpha"), (7, "beta"), (None, "gamma delta"), (None, "an id that is null"), (8, "alpha beta gamma delta epsilon zeta eta theta iota kappa " * 900)]
     bench = spark.createDataFrame(items, "item_id long, text string")
     got = sorted(((r["doc_id"], r["n_words"], r["n_hit"], r["items"]) for r in decontaminate.scan(odd, bench, pattern_limit=limit).collect()), key=key)
     assert got == sorted(brute_contaminated(rows(odd), items), key=key)
@@ -159,8 +159,8 @@ def test_tokens(odd, docs):
         assert got == Counter((d, len(t.encode()), n, n > 1024) for d, t in rows(df) for n in [library(t)])
     assert tokens.count(empty(odd), path).count() == 0
     rng = random.Random(1)
-    alphabet = ["a", "b", " ", "  ", "the", "'s", "'ll", "'", "\n", "12", ",.", "é", "<|endoftext|>", "日", "ing", " th"]
-    for _ in range(60):
+    alphabet = ["a", "b", " ", "  ", "the", "'s", "'ll", "'re", "'", "\n", "12", ",.", "é", "<|endoftext|>", "<|end", "日", "本語", "Привет", "😀", "\u3000", "\u2003", "\x85", "\x1c", "‘’", "٣", "ing", " th"]
+    for _ in range(150):
         t = "".join(rng.choice(alphabet) for _ in range(rng.randint(0, 14)))
         every = [library(t[:i]) for i in range(len(t) + 1)]
         assert list(c.prefixes(t)) == every
