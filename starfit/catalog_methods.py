@@ -95,14 +95,14 @@ def fixed(fn):
     return lambda spark, sf_dir: fn(spark)
 
 
-PAPER_SIZES = Sizes(1e8, 1e7, 40, 60)
+SWEPT_SIZES = Sizes(1e8, 1e7, 40, 60)
 MEMORIES = [1024, 2048, 4096, 8192, 16384, 32768, 65536, 131072]
 LOW = Sizes(1e9, 2e8, 2, 6)
-REGIONS = {"RSM": (Sizes(5e8, 5e7, 40, 60), 4096), "RMM": (Sizes(1e8, 1e7, 40, 60), 24576), "RLM": (Sizes(5e7, 5e6, 6, 9), 24576)}
+REGIONS = {"small": (Sizes(5e8, 5e7, 40, 60), 4096), "medium": (Sizes(1e8, 1e7, 40, 60), 24576), "large": (Sizes(5e7, 5e6, 6, 9), 24576)}
 
 
 def memory_sweep(spark):
-    rows = [(m, reg, s, round(io, 0), round(c, 1)) for m, reg, s, io, c, _ in PageModel().table(PAPER_SIZES, 20, MEMORIES)]
+    rows = [(m, reg, s, round(io, 0), round(c, 1)) for m, reg, s, io, c, _ in PageModel().table(SWEPT_SIZES, 20, MEMORIES)]
     return spark.createDataFrame(rows, "memory_pages int, region string, strategy string, io_pages double, cpu_seconds double")
 
 
@@ -135,7 +135,7 @@ LOW_MEMORY_ROWS = {
 
 def region_of(spark):
     m = PageModel()
-    return spark.createDataFrame([(p, m.region(PAPER_SIZES, p)) for p in (1024, 4096, 8192, 32768, 131072)], "memory_pages int, region string")
+    return spark.createDataFrame([(p, m.region(SWEPT_SIZES, p)) for p in (1024, 4096, 8192, 32768, 131072)], "memory_pages int, region string")
 
 
 def redundancy(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -322,8 +322,6 @@ def queries() -> dict:
     q["eval_logistic_factorized_arrow_li_emb"] = method("li_emb", "logistic", "factorized_arrow")
     q["eval_squared_factorized_zero_lab_emb"] = method("lab_emb", "squared", "factorized", "zero")
     q["eval_logistic_subset_li_part"] = method("li_part", "logistic", "factorized", pick=["one", "qty", "p_size_s", "pt3"])
-    for k, m in (("8", 8), ("2", 2)):
-        q[f"eval_logistic_tuple_ratio_{k}_li_part"] = method("li_part", "logistic", "factorized", where=f"l_orderkey % {m} = 0")
     for s in ("star3", "star5"):
         q[f"eval_logistic_factorized_star_{s}"] = method(s, "logistic", "factorized_star")
     q["eval_logistic_materialized_star3"] = method("star3", "logistic", "materialized")
@@ -350,8 +348,6 @@ def oracle_sql() -> dict[str, str]:
     o["eval_logistic_factorized_arrow_li_emb"] = checks.evaluation("li_emb", "logistic")
     o["eval_squared_factorized_zero_lab_emb"] = checks.evaluation("lab_emb", "squared", "LEFT JOIN")
     o["eval_logistic_subset_li_part"] = checks.evaluation("li_part", "logistic", pick=["one", "qty", "p_size_s", "pt3"])
-    for k, m in (("8", 8), ("2", 2)):
-        o[f"eval_logistic_tuple_ratio_{k}_li_part"] = checks.evaluation("li_part", "logistic", where=f"l_orderkey % {m} = 0")
     for s in ("star3", "star5"):
         o[f"eval_logistic_factorized_star_{s}"] = checks.evaluation(s, "logistic")
     o["eval_logistic_materialized_star3"] = o["eval_logistic_star3_none_resident"] = o["eval_logistic_factorized_star_star3"]
@@ -369,7 +365,7 @@ def oracle_sql() -> dict[str, str]:
     o["metrics_regression"] = scored_sql("SELECT round(sqrt(avg((score - y) * (score - y))), 6) AS rmse, round(1 - sum((score - y) * (score - y)) / (var_pop(y) * count(y)), 6) AS r2 FROM a", "squared")
     order = ("materialized", "copartitioned", "factorized_two_scan", "factorized_wide", "factorized_partitioned")
     o["cost_low_memory"] = "SELECT * FROM (VALUES " + ", ".join(f"('{k}', '{s}', {v}e0)" for k, vs in LOW_MEMORY_ROWS.items() for s, v in zip(order, vs)) + ") AS t(varied, strategy, kilo_pages)"
-    o["cost_regions"] = "SELECT CAST(m AS INTEGER) AS memory_pages, CASE WHEN m - 1 <= ceil(1.4 * 4654) THEN 'RSM' WHEN m - 1 >= 1.4 * 4654 + 32044 + 77057 THEN 'RLM' ELSE 'RMM' END AS region FROM (VALUES (1024), (4096), (8192), (32768), (131072)) AS t(m)"
+    o["cost_regions"] = "SELECT CAST(m AS INTEGER) AS memory_pages, CASE WHEN m - 1 <= ceil(1.4 * 4654) THEN 'small' WHEN m - 1 >= 1.4 * 4654 + 32044 + 77057 THEN 'large' ELSE 'medium' END AS region FROM (VALUES (1024), (4096), (8192), (32768), (131072)) AS t(m)"
     o["redundancy_by_pair"] = " UNION ALL ".join(
         f"SELECT '{p}' AS pair, a.n AS n_s, b.n AS n_r, round(a.n * (1e0 + {1 + len(tables.ENTITIES[STARS[p][0]].features)} + {len(ATTRIBUTES[STARS[p][1][0][0]].features)}) / (a.n * (2e0 + {1 + len(tables.ENTITIES[STARS[p][0]].features)}) + b.n * (1e0 + {len(ATTRIBUTES[STARS[p][1][0][0]].features)})), 6) AS ratio FROM (SELECT count(*) AS n FROM {tables.ENTITIES[STARS[p][0]].table}) a, (SELECT count(*) AS n FROM {ATTRIBUTES[STARS[p][1][0][0]].table}) b"
         for p in ("li_part", "li_supp", "li_ord", "ord_cust", "ev_cust", "cust_nation")

@@ -29,9 +29,14 @@ class OneHot:
 
 
 def index(df: DataFrame, column: str) -> DataFrame:
-    """Levels numbered from 0 in sorted order, joined back."""
-    levels = df.select(column).distinct().withColumn(f"{column}_index", F.row_number().over(Window.orderBy(column)) - 1)  # one row a level
-    return df.join(F.broadcast(levels), column, "left")
+    """Levels numbered from 0 in sorted order, joined back. Levels are sorted in ranges, and only the ranges' sizes meet in
+    one task; how the numbers join is left to Spark, which knows their size."""
+    levels = df.select(column).distinct().repartitionByRange(column).withColumn("__part", F.spark_partition_id())
+    inside = levels.withColumn("__k", F.row_number().over(Window.partitionBy("__part").orderBy(column)))
+    before = Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)  # one row a range
+    parts = inside.groupBy(F.col("__part").alias("__p")).agg(F.count(F.lit(1)).alias("__n")).withColumn("__before", F.coalesce(F.sum("__n").over(before), F.lit(0)))
+    numbered = inside.join(parts, F.col("__part") == F.col("__p")).select(F.col(column).alias("__level"), (F.col("__before") + F.col("__k") - 1).alias(f"{column}_index"))
+    return df.join(numbered, F.col(column).eqNullSafe(F.col("__level")), "left").drop("__level")
 
 
 def frequency(df: DataFrame, column: str) -> DataFrame:

@@ -27,6 +27,13 @@ from starfit.sources.io import scratch_dir
 STATE_BYTES = 34
 #: State up to this size may be sent to every executor.
 BROADCAST_BYTES = 256 << 20
+#: A core's share of memory for the state of a part.
+CORE_BYTES = 256 << 20
+
+
+def bucket_count(star: Star, core_bytes: int = CORE_BYTES) -> int:
+    """Parts so that the state of one fits a core's share of memory."""
+    return max(1, -(-STATE_BYTES * max(star.dims().n_r, default=0) // core_bytes))
 
 
 @dataclass
@@ -47,6 +54,8 @@ class Evaluator:
     strategy = ""
 
     def prepare(self) -> Evaluator:
+        """Work done once. Every strategy first has the star checked, so that all of them give one result or one error."""
+        self.star.dims()
         return self
 
     def close(self) -> None:
@@ -105,6 +114,7 @@ class Materialized(Evaluator):
     strategy = "materialized"
 
     def prepare(self):
+        super().prepare()
         joined = self.star.joined(self.options.get("join"))
         if self.options.get("sink", "parquet") == "parquet":
             self.path = f"{scratch_dir(joined.sparkSession)}/t-{uuid.uuid4().hex}"
@@ -136,15 +146,21 @@ class LazyJoin(Evaluator):
 
 class Copartitioned(Evaluator):
     """Both inputs are dealt by the key once and kept; later joins need no exchange.
-    store: 'persist' or 'bucketed' (tables, which survive a lost executor). One attribute table."""
+    store: 'persist' or 'bucketed' (tables, which survive a lost executor). One attribute table. parts: by default as many as
+    shuffles have, or more if the state of a part would not fit a core's memory; `overpartition` times as many are made.
+    A key of very many entity rows stays in one part; `factorized` adds such a key up before it moves."""
 
     strategy = "copartitioned"
 
     def prepare(self):
-        if len(self.star.attributes) != 1:
+        super().prepare()
+        star = self.star
+        if len(star.attributes) != 1:
             raise ValueError("kept partitions serve one attribute table; use the star evaluator for more")
-        s, r = self.star.slim_entity(), self.star.slim_attribute(0)
-        spark, n = s.sparkSession, int(self.options.get("parts") or s.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        s, r = star.slim_entity(), star.slim_attribute(0)
+        spark = s.sparkSession
+        n = int(self.options.get("parts") or max(int(spark.conf.get("spark.sql.shuffle.partitions")), bucket_count(star, self.options.get("core_bytes", CORE_BYTES))))
+        n *= int(self.options.get("overpartition", 1))
         if self.options.get("store", "persist") == "bucketed":
             self.names = [f"starfit_{k}_{uuid.uuid4().hex}" for k in ("s", "r")]
             for df, key, name in ((s, "__fk0", self.names[0]), (r, "__key0", self.names[1])):
@@ -188,6 +204,7 @@ class Factorized(Evaluator):
     strategy = "factorized"
 
     def prepare(self):
+        super().prepare()
         star = self.star
         if len(star.attributes) != 1:
             raise ValueError("use the star evaluator for several attribute tables")
@@ -229,16 +246,21 @@ class Factorized(Evaluator):
     def pieces(self, w, want_grad=True):
         if not want_grad:
             return [self.probe(w).agg(*self.totals())]
-        if self.options.get("state", "broadcast") == "arrow" and self.fits:
+        if self.options.get("state", "broadcast") == "arrow" and self.fits and self.whole_keys():
             return self.arrow_pieces(w)
         return self.finish(self.grouped(w))
 
+    def whole_keys(self) -> bool:
+        """Arrays of 64-bit keys serve whole numbers only; for other keys Spark's joins do the same."""
+        return all(df.schema[c].dataType.typeName() in ("byte", "short", "integer", "long") for df, c in ((self.s, "__fk0"), (self.r, "__key0")))
+
     def arrow_pieces(self, w) -> list[DataFrame]:
         """Tasks add in arrays: sums by key and their own totals (the row without a key)."""
         star, loss = self.star, self.loss
-        rows = self.partials(w).toPandas()  # at most the checked size
-        order = np.argsort(rows["__key0"].to_numpy(), kind="stable")
-        shared = self.s.sparkSession.sparkContext.broadcast((rows["__key0"].to_numpy()[order], rows["__ip"].to_numpy()[order]))
+        rows = self.partials(w).toArrow()  # at most the checked size; no key is null
+        known, ip_of = rows.column(0).to_numpy().astype(np.int64), rows.column(1).to_numpy()
+        order = np.argsort(known, kind="stable")
+        shared = self.s.sparkSession.sparkContext.broadcast((known[order], ip_of[order]))
         own = np.array(self.blocks(w)[0])
         features, zero = list(star.entity.features), star.how == "left"
         names = ["__fk0", "n", "loss", "__sg", *features]
@@ -247,10 +269,11 @@ class Factorized(Evaluator):
             keys, ip = shared.value
             by_key, n, f, grad = np.zeros(len(keys) + 1), 0, 0.0, np.zeros(len(features))
             for b in batches:
-                y, fk = (b.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
+                y = b.column(0).to_numpy(zero_copy_only=False)
+                known = ~b.column(1).is_null().to_numpy(zero_copy_only=False)
+                fk = b.column(1).cast(pa.int64()).fill_null(0).to_numpy(zero_copy_only=False)  # never as doubles, which merge keys over 2^53
                 x = np.stack([b.column(2 + i).to_numpy(zero_copy_only=False) for i in range(len(features))]) if features else np.zeros((0, len(y)))
-                known = ~np.isnan(fk) if fk.dtype.kind == "f" else np.ones(len(fk), bool)
-                at = np.searchsorted(keys, np.where(known, fk, 0)) if len(keys) else np.zeros(len(fk), int)
+                at = np.searchsorted(keys, fk) if len(keys) else np.zeros(len(fk), int)
                 hit = known & (at < len(keys))
                 hit[hit] = keys[at[hit]] == fk[hit]
                 if not zero:
@@ -339,12 +362,13 @@ class CopartitionedFactorized(FactorizedPartitioned):
 
 class FactorizedStar(Evaluator):
     """Several attribute tables. Tables that `resident` names are sent to every task, others are joined
-    by Spark's shuffle; the entity is scanned once, and its slopes are grouped for all keys in one
-    aggregation of tagged rows."""
+    by Spark's shuffle. The entity is scanned once an evaluation, in one job: its slopes are grouped for all keys in one
+    aggregation of tagged rows, and those few rows meet the attribute tables one after the other."""
 
     strategy = "factorized_star"
 
     def prepare(self):
+        super().prepare()
         star = self.star
         self.s, self.rs = star.slim_entity(), [star.slim_attribute(i) for i in range(len(star.attributes))]
         room, self.resident = self.options.get("budget", BROADCAST_BYTES), self.options.get("resident")
@@ -366,20 +390,21 @@ class FactorizedStar(Evaluator):
         scored = self.scored(df, score)
         if not want_grad:
             return [scored.agg(*self.totals())]
-        mine = list(star.entity.features)
-        tags = [F.struct(F.lit(-1).alias("i"), F.lit(None).cast("long").alias("k")), *[F.struct(F.lit(i).alias("i"), F.col(f"__fk{i}").cast("long").alias("k")) for i in range(len(star.attributes))]]
+        mine, k = list(star.entity.features), len(star.attributes)
+        whole = all(self.s.schema[f"__fk{i}"].dataType.typeName() in ("byte", "short", "integer", "long") for i in range(k))
+        kind = "long" if whole else "string"
+        tags = [F.struct(F.lit(-1).alias("i"), F.lit(None).cast(kind).alias("k")), *[F.struct(F.lit(i).alias("i"), F.col(f"__fk{i}").cast(kind).alias("k")) for i in range(k)]]
         tagged = scored.select("__g", "__f", *mine, F.explode(F.array(*tags)).alias("__t"))
         total = F.col("__t.i") == -1
-        hs = tagged.groupBy("__t.i", "__t.k").agg(
-            F.count(F.lit(1)).alias("n"), F.sum("__g").alias("__sg"), F.sum(F.when(total, F.col("__f"))).alias("loss"),
+        hs = tagged.groupBy(F.col("__t.i").alias("__i"), F.col("__t.k").alias("__k")).agg(
+            F.sum(F.when(total, 1).otherwise(0)).alias("n"), F.sum("__g").alias("__sg"), F.sum(F.when(total, F.col("__f"))).alias("loss"),
             *[F.sum(F.when(total, F.col("__g") * F.col(f))).alias(f) for f in mine],
         )
-        out = [hs.where("i = -1").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n", "loss", *mine)])]
-        for i, a in enumerate(star.attributes):
-            if a.features:
-                own_rows = hs.where(F.col("i") == i).select("k", "__sg")
-                out.append(own_rows.join(self.rs[i], F.col("k") == F.col(f"__key{i}")).agg(*sums("__sg", list(a.features))))
-        return out
+        for i in range(k):  # a row of sums meets the table of its tag only, so the others' features stay null and add nothing
+            r = self.rs[i].withColumn(f"__key{i}", F.col(f"__key{i}").cast(kind))
+            hs = hs.join(r, (F.col("__i") == i) & (F.col("__k") == F.col(f"__key{i}")), "left")
+        rest = [x for i, a in enumerate(star.attributes) for x in a.features]
+        return [hs.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n", "loss", *mine)], *sums("__sg", rest))]
 
 
 class EntityOnly(Evaluator):
@@ -388,8 +413,8 @@ class EntityOnly(Evaluator):
     strategy = "entity_only"
 
     def prepare(self):
-        self.star = Star(self.star.entity, ())
-        return self
+        self.star = Star(self.star.entity, (), nulls=self.star.nulls)
+        return super().prepare()
 
     def pieces(self, w, want_grad=True):
         return self.over_joined(self.star.slim_entity(), w, want_grad)
@@ -403,6 +428,7 @@ class KeyAsFeature(Evaluator):
 
     def gradient(self, own: list[float], weights: DataFrame | None = None) -> DataFrame:
         """key, n, summed slope."""
+        self.star.dims()
         s = self.star.slim_entity()
         score = dot(list(self.star.entity.features), own)
         if weights is not None:

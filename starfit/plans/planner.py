@@ -45,11 +45,6 @@ def explain(spark: SparkSession, x: Sizes, iters: int, m: int, model: PageModel
     return spark.createDataFrame(rows, "strategy string, region string, ratio double, io_pages double, cpu_seconds double, total_seconds double, feasible boolean")
 
 
-def bucket_count(star: Star, core_bytes: int = 256 << 20) -> int:
-    """Partitions so that the state of one fits a core's share of memory."""
-    return max(1, -(-34 * max(star.dims().n_r) // core_bytes))
-
-
 def fit_adaptive(star: Star, loss, schedule=None, stop: Stop | None = None, model: ClusterModel | None = None, ahead: int = 5, among=("lazy_join", "factorized", "materialized")) -> FitResult:
     """Descent that may change its strategy after any round: measured seconds replace predicted ones, and
     a change has to pay for its preparation within the next `ahead` rounds. Weights are the only state."""

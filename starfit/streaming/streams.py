@@ -3,8 +3,6 @@ as entity rows arrive. Sums are additive, so totals over micro-batches equal the
 
 from __future__ import annotations
 
-import os
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -38,21 +36,25 @@ def replayable(df: DataFrame, by, files: int = 8) -> str:
 
 
 def run_available(df: DataFrame, mode: str = "append", checkpoint: str | None = None, batch=None) -> DataFrame | None:
-    """Run to the end of what is there. With `batch` each micro-batch goes to that function (frame, number);
-    else the result is a table in memory, for results of bounded size."""
+    """Run to the end of what is there. With `batch` each micro-batch goes to that function (frame, number); else the result
+    is read back from files in the shared folder: those of all batches ('append'), or of the last one ('complete')."""
     spark = df.sparkSession
-    where = checkpoint or f"{scratch_dir(spark)}/cp-{uuid.uuid4().hex}"
-    writer = df.writeStream.outputMode(mode).option("checkpointLocation", where).trigger(availableNow=True)
+    base = f"{scratch_dir(spark)}/stream-out-{uuid.uuid4().hex}"
+    writer = df.writeStream.outputMode(mode).option("checkpointLocation", checkpoint or f"{base}-cp").trigger(availableNow=True)
     if batch is not None:
-        q = writer.foreachBatch(batch).start()
-        q.awaitTermination()
+        writer.foreachBatch(batch).start().awaitTermination()
         return None
-    name = f"out_{uuid.uuid4().hex}"
-    if checkpoint is None:
-        where = os.path.join(tempfile.gettempdir(), name)
-    q = writer.format("memory").queryName(name).start()
-    q.awaitTermination()
-    return spark.table(name)
+    if mode == "append":
+        writer.format("parquet").option("path", base).start().awaitTermination()
+        return spark.read.schema(df.schema).parquet(base)
+    last: list[int] = []
+
+    def keep(rows: DataFrame, number: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{base}/{number}")
+        last[:] = [number]
+
+    writer.foreachBatch(keep).start().awaitTermination()
+    return spark.read.schema(df.schema).parquet(f"{base}/{last[0]}") if last else spark.createDataFrame([], df.schema)
 
 
 def windowed(df: DataFrame, kind: str, size: str, slide: str | None = None, by: tuple = (), watermark: str | None = "2 hours", time: str = "ts", aggs=()) -> DataFrame:
@@ -77,10 +79,12 @@ def stream_join(left: DataFrame, right: DataFrame, key: str, within: str, waterm
 
 class GradientSum:
     """Totals of loss and gradient at fixed weights over a stream of entity rows (with the star's columns y, fk_*,
-    features). A batch's sums are kept by its number, so a replayed batch counts once."""
+    features). A batch's sums are a file of its number under `path`, so a replayed batch counts once and a stream that is
+    started again from its checkpoint, with the same path, goes on where it was."""
 
-    def __init__(self, star: Star, loss: Loss, w):
-        self.star, self.loss, self.w, self.batches = star, loss, [float(x) for x in w], {}
+    def __init__(self, star: Star, loss: Loss, w, path: str | None = None):
+        self.star, self.loss, self.w = star, loss, [float(x) for x in w]
+        self.path = path or f"{scratch_dir(star.entity.df.sparkSession)}/sums-{uuid.uuid4().hex}"
 
     def evaluate(self, rows: DataFrame) -> dict:
         star, at = self.star, len(self.star.entity.features)
@@ -96,14 +100,15 @@ class GradientSum:
         return out.first().asDict()
 
     def __call__(self, rows: DataFrame, number: int) -> None:
-        self.batches[number] = self.evaluate(rows)
+        got = self.evaluate(rows)
+        spark = rows.sparkSession
+        spark.createDataFrame([tuple(float(v) for v in got.values())], ", ".join(f"`{c}` double" for c in got)).coalesce(1).write.mode("overwrite").parquet(f"{self.path}/batch={number}")
 
     def totals(self) -> dict[str, float]:
-        out: dict[str, float] = {}
-        for got in self.batches.values():
-            for k, v in got.items():
-                out[k] = out.get(k, 0) + v
-        return out
+        spark = self.star.entity.df.sparkSession
+        names = ["n", "loss", *self.star.names]
+        rows = spark.read.schema(", ".join(f"`{c}` double" for c in names)).parquet(self.path)
+        return rows.agg(*[F.sum(f"`{c}`").alias(c) for c in names]).first().asDict()
 
 
 def late_rows(query) -> int:
