@@ -112,14 +112,16 @@ def candidates(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
     far = simhash.links(least.select("fp"))
     heads = lambda c: least.select(F.col("fp").alias(c), F.col("head").alias(f"n{c}"))
     near = far.join(heads("a"), "a").join(heads("b"), "b").select(F.col("na").alias("a"), F.col("nb").alias("b"))
-    rows = nodes.select("node", F.posexplode("bands").alias("band", "value"))
-    sized = rows.groupBy("band", "value").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    rows = nodes.select("node", F.posexplode("bands").alias("band", "value")).withColumn("o", F.xxhash64("node", "band"))
+    # Sizes are written before they meet the rows, so that Spark can split the join at a bucket that holds many of them.
+    sized = cut(rows.groupBy("band", "value").agg(F.count(F.lit(1)).alias("n"), F.min("o").alias("first")).where("n > 1"))
     rows = cut(rows.join(sized, ["band", "value"]))
     few = rows.where(F.col("n") <= SMALL)
     pairs = few.alias("x").join(few.alias("y"), ["band", "value"]).where("x.node < y.node").select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
-    # A large bucket is cut by hashed node into pieces of about SMALL * 64 rows; in each, rows meet the bucket's centre and their successor.
-    many = rows.where(F.col("n") > SMALL).withColumn("o", F.xxhash64("node", "band"))
-    centre = many.groupBy("band", "value").agg(F.min_by("node", "o").alias("centre"))
+    # A large bucket is cut by hashed node into pieces of about SMALL * 64 rows; in each, rows meet the bucket's centre (the
+    # first in its order) and their successor.
+    many = rows.where(F.col("n") > SMALL)
+    centre = many.where("o = first").select("band", "value", F.col("node").alias("centre"))
     many = many.join(centre, ["band", "value"]).withColumn("piece", F.pmod(F.col("o"), F.ceil(F.col("n") / (SMALL * 64))))
     following = F.lead("node").over(Window.partitionBy("band", "value", "piece").orderBy("o", "node"))
     stars = many.withColumn("next", following).select("node", F.explode(F.array("centre", "next")).alias("b")).select(F.col("node").alias("a"), "b")
