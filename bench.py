@@ -10,10 +10,11 @@ import json
 import os
 import tempfile
 import time
+from functools import reduce
 
 
 def main() -> None:
-    from pyspark.sql import SparkSession
+    from pyspark.sql import DataFrame, SparkSession
 
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = int(os.environ.get("BENCH_CPUS", "8"))
@@ -26,6 +27,7 @@ def main() -> None:
 
     from starfit.functions.losses import LOSSES
     from starfit.operators.evaluators import STRATEGIES, FactorizedStar
+    from starfit.plans import experiments
     from starfit.plans.cost import ClusterModel, Sizes, calibrate
     from starfit.plans.optim import Schedule, Stop, fit_bgd
     from starfit.sources import synth, tables
@@ -79,7 +81,18 @@ def main() -> None:
     began = time.perf_counter()
     fit_bgd(ev, schedule=Schedule(2.0), stop=Stop(5))
     queries["bgd_5_li_part"] = round(time.perf_counter() - began, 4)
-    print(json.dumps({"metric": "seconds of one evaluation, all queries together", "value": round(sum(queries.values()), 4), "unit": "sec", "queries": queries, "sf": sf_dir.rstrip("/").rpartition("/")[2], "detail": detail, "fastest_foreseen": f"{hits} of {cases}"}))
+    # The axes of the experiments, small: measured seconds beside the cluster model's. Kept out of the summed value.
+    axes = [("tuple_ratio", [2, 20, 100], 200_000, 2_000, 6, 12), ("feature_ratio", [1, 4, 10], 100_000, 2_000, 6, 6), ("iters", [1, 5, 20], 200_000, 2_000, 6, 24)]
+    runs = reduce(DataFrame.union, [experiments.sweep(spark, params, vary, values, *shape, parts=cpus) for vary, values, *shape in axes]).cache()
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    low = experiments.sweep(spark, params, "tuple_ratio", [20], 40_000, 2_000, 6, 12, ways=("copartitioned", "factorized_two_scan", "factorized_wide", "factorized_partitioned"), parts=cpus, budget=0)
+    spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    redundant = experiments.sweep(spark, params, "iters", [20], 200_000, 100, 4, 300, ways=("materialized", "lazy_join", "factorized"), parts=cpus)
+    seconds = lambda df: [{k: round(v, 4) if isinstance(v, float) else v for k, v in r.asDict().items()} for r in df.collect()]
+    trials = {"sweeps": seconds(runs), "low_memory": seconds(low), "extreme_redundancy": seconds(redundant), "agreement": {r["name"]: round(r["value"], 4) for r in experiments.agreement(runs).collect()}}
+    trials["scaling"] = seconds(experiments.scaling(spark, [1, 2, 4, 8], 200_000, 2_000, 6, 24))
+    trials["startup_share"] = {n: round(experiments.startup_share(spark, lambda: experiments.run(tables.star(spark, sf_dir, "li_part"), n)), 4) for n in ("lazy_join", "factorized")}
+    print(json.dumps({"metric": "seconds of one evaluation, all queries together", "value": round(sum(queries.values()), 4), "unit": "sec", "queries": queries, "sf": sf_dir.rstrip("/").rpartition("/")[2], "detail": detail, "fastest_foreseen": f"{hits} of {cases}", "experiments": trials}))
     spark.stop()
 
 

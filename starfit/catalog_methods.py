@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starfit.functions.losses import LOSSES
-from starfit.operators import model
+from starfit.operators import mllib, model
 from starfit.operators.evaluators import STRATEGIES, EntityOnly, Factorized, FactorizedStar, KeyAsFeature
 from starfit.plans import accuracy, planner, residency
 from starfit.plans.cost import PageModel, Sizes
@@ -36,6 +36,9 @@ WAYS = {
     "copartitioned_factorized": ("copartitioned_factorized", {}),
     "factorized_star": ("factorized_star", {}),
 }
+#: Losses run over all strategies; the others over the few ways in SOME_WAYS.
+MAIN_LOSSES = ("squared", "logistic", "hinge")
+SOME_WAYS = ("materialized", "lazy_join", "factorized", "factorized_arrow")
 PAIRS = ("li_supp", "li_ord", "ord_cust", "ev_cust", "cust_nation", "lab_doc", "lab_emb", "li_emb")
 TALL = "component string, name string, value double"
 
@@ -147,6 +150,109 @@ def redundancy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "pair string, n_s long, n_r long, ratio double")
 
 
+def storage(spark):
+    """Extra pages each strategy writes, as memory grows."""
+    rows = [(m, s, float(PageModel().storage(s, SWEPT_SIZES, m))) for m in MEMORIES for s in ("materialized", "lazy_join", "copartitioned", "factorized", "factorized_two_scan", "factorized_wide", "factorized_partitioned")]
+    return spark.createDataFrame([(m, s, round(v, 3)) for m, s, v in rows], "memory_pages int, strategy string, pages double")
+
+
+STORAGE_SQL = """WITH x AS (SELECT ceil(8e0 * 1e7 * 61 / 1048576) AS r, ceil(8e0 * 1e8 * 42 / 1048576) AS s, ceil(8e0 * 1e8 * 101 / 1048576) AS t,
+  ceil(8e0 * 1e7 * 2 / 1048576) AS h, ceil(8e0 * 1e7 * 42 / 1048576) AS w, ceil(24e0 * 1.4e0 * 1e7 / 1048576) AS state),
+m AS (SELECT 1024 * (1 << i) AS m FROM range(8) AS t(i)),
+q AS (SELECT *, CASE WHEN m - 1 > ceil(1.4e0 * r) THEN 0e0 ELSE (r + s) * (1 - ceil((m - 2 - ceil((1.4e0 * r - (m - 2)) / (m - 3))) / 1.4e0) / r) END AS parts FROM m, x)
+SELECT CAST(m AS INTEGER) AS memory_pages, strategy, round(pages, 3) AS pages FROM (
+  SELECT m, 'materialized' AS strategy, t + parts AS pages FROM q UNION ALL SELECT m, 'lazy_join', parts FROM q UNION ALL SELECT m, 'copartitioned', parts FROM q
+  UNION ALL SELECT m, 'factorized', 0e0 FROM q UNION ALL SELECT m, 'factorized_two_scan', 2 * h FROM q UNION ALL SELECT m, 'factorized_wide', h + w FROM q
+  UNION ALL SELECT m, 'factorized_partitioned', CASE WHEN m - 1 > state THEN 0e0 ELSE r + s END FROM q)"""
+COUNTED = ("li_part", "li_supp", "li_ord", "ord_cust", "ev_cust", "cust_nation")
+
+
+def flop_ratios(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Multiplications saved by factorising, beside the redundancy that bounds them, from the tables' counts."""
+    rows = []
+    for p in COUNTED:
+        x = planner.sizes(tables.star(spark, sf_dir, p))
+        rows.append((p, round(PageModel().flop_ratio(x), 6)))
+    return spark.createDataFrame(rows, "pair string, ratio double")
+
+
+def flop_sql(p: str) -> str:
+    kind, ((a, _),) = STARS[p]
+    d_s, d_r = len(tables.ENTITIES[kind].features), len(ATTRIBUTES[a].features)
+    return f"SELECT '{p}' AS pair, round(s.n * {d_s + d_r}e0 / (s.n * {d_s}e0 + r.n * {d_r}e0), 6) AS ratio FROM (SELECT count(*) AS n FROM {tables.ENTITIES[kind].table}) s, (SELECT count(*) AS n FROM {ATTRIBUTES[a].table}) r"
+
+
+def gram_means(pair: str):
+    """Mean products of all pairs of features, and of the target and each."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        g = model.gram(tables.star(spark, sf_dir, pair, "squared"))
+        n = g.where("a = '__n'").select(F.col("value").alias("n"))  # one row
+        return g.where("a <> '__n'").join(F.broadcast(n)).select("a", "b", (F.round(F.col("value") / F.col("n"), 6) + F.lit(0.0)).alias("value"))
+
+    return run
+
+
+def gram_sql(pair: str) -> str:
+    kind, links = STARS[pair]
+    own, rest = list(tables.ENTITIES[kind].features), [f for a, _ in links for f in ATTRIBUTES[a].features]
+    left = (["y", *own], rest) if len(links) == 1 else (["y"], [*own, *rest])
+    cells = [(a, b) for i, a in enumerate(left[0]) for b in left[0][i:] if a != "y" or b != "y"] + [(a, b) for a in left[0] for b in left[1]] + [(a, b) for i, a in enumerate(left[1]) for b in left[1][i:]]
+    z = ",\nz AS MATERIALIZED (SELECT " + ", ".join(f"avg({a} * {b}) AS c{k}" for k, (a, b) in enumerate(cells)) + " FROM t)\n"
+    shown = lambda c: "__y" if c == "y" else c
+    return checks.joined(pair, "squared") + z + "\nUNION ALL ".join(f"SELECT '{shown(a)}' AS a, '{b}' AS b, round(c{k}, 6) + 0e0 AS value FROM z" for k, (a, b) in enumerate(cells))
+
+
+def line(fit):
+    """A line through the customers' balances and the planted totals of orders: two weights, which SQL knows in closed form."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        s = tables.star(spark, sf_dir, "ord_cust", "squared").select_features(["one", "c_bal"])
+        return rounded([(f, round(float(v), 6)) for f, v in zip(s.names, fit(s))], spark, "name string, value double")
+
+    return run
+
+
+LINE_SQL = "\nSELECT 'one' AS name, round(regr_intercept(y, c_bal), 6) + 0e0 AS value FROM t UNION ALL SELECT 'c_bal', round(regr_slope(y, c_bal), 6) + 0e0 FROM t"
+
+
+def mllib_loss(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The least logistic loss that the library finds over the joined table, and ours."""
+    s = tables.star(spark, sf_dir, "ord_cust")
+    ev = Factorized(s, LOSSES["logistic"]).prepare()
+    theirs = ev.evaluate(mllib.fit(s), mean=True).loss
+    return spark.createDataFrame([("joined_mllib", round(theirs, 3)), ("factorized_lbfgs", round(fit_lbfgs(ev, stop=Stop(20)).loss, 3))], "name string, value double")
+
+
+#: Sizes on which taking the best ratio first is far from the best, and room for ten pages of state.
+HARD, HARD_MEMORY = [(60, 6), (100, 11), (7, 3)], 14
+
+
+def kept_hard(way: str):
+    def run(spark):
+        p = residency.plan([residency.TableSize(*t) for t in HARD], HARD_MEMORY, way)
+        return spark.createDataFrame([(i, k) for i, k in enumerate(p.keep)], "id int, keep boolean")
+
+    return fixed(run)
+
+
+def residency_sql(way: str, given: list, m: int, columns: str) -> str:
+    """By rule: subsets that fit, or tables taken one by one in the order of pages for each page of state."""
+    k = len(given)
+    head = f"t(id, pages, state) AS (VALUES {', '.join(f'({i}, {p}, {s})' for i, (p, s) in enumerate(given))}), n AS (SELECT *, state - 1 AS need, row_number() OVER (ORDER BY CASE WHEN state = 1 THEN 1e300 ELSE pages / (state - 1e0) END DESC, id) AS pos FROM t)"
+    room = m - 1 - k
+    after = "CASE WHEN need <= room THEN room - need ELSE room END" if way != "greedy_strict" else "CASE WHEN need <= room THEN room - need ELSE -1 END"
+    greedy = f", g(pos, room, mask, value) AS (SELECT 0, {room}, 0, 0 UNION ALL SELECT g.pos + 1, {after}, mask + CASE WHEN need <= room THEN 1 << id ELSE 0 END, value + CASE WHEN need <= room THEN pages ELSE 0 END FROM g JOIN n ON n.pos = g.pos + 1)"
+    subsets = f", f AS (SELECT b AS mask, sum(CASE WHEN (b >> id) & 1 = 1 THEN pages ELSE 0 END) AS value, sum(CASE WHEN (b >> id) & 1 = 1 THEN need ELSE 0 END) AS used FROM (SELECT unnest(range({2**k})) AS b), n GROUP BY b)"
+    best = {
+        "exact": f"SELECT mask FROM f WHERE used <= {room} ORDER BY value DESC LIMIT 1",
+        "greedy": f"SELECT mask FROM g WHERE pos = {k}",
+        "greedy_or_best": f"SELECT mask FROM (SELECT mask, value FROM g WHERE pos = {k} UNION ALL SELECT 1 << id, pages FROM n WHERE need <= {room}) ORDER BY value DESC, mask LIMIT 1",
+    }
+    pick = best[{"dp": "exact", "greedy_strict": "greedy"}.get(way, way)]
+    return f"WITH RECURSIVE {head}{greedy}{subsets}, best AS ({pick})\nSELECT CAST(id AS INTEGER) AS id, {columns}(mask >> id) & 1 = 1 AS keep FROM t, best"
+
+
 TABLES = [(100, 11), (60, 6), (50, 6), (5, 1), (80, 41)]
 
 
@@ -169,6 +275,10 @@ def star_io(spark):
         for way in ("partition_all", "greedy", "exact"):
             p = residency.plan(sizes, m, way)
             rows.append((k, way, sum(not x for x in p.keep), p.partition_io, p.total_io(10, entity)))
+        # joined once, with all inputs split on the way, then written and scanned ten times
+        split = residency.plan(sizes, m, "partition_all")
+        wide = model.pages(2e8, 1 + 10 + sum(d for _, d in shapes))
+        rows.append((k, "materialized", k, split.partition_io, split.total_io(0, entity) + entity + split.partition_io // 2 + 11 * wide))
     return spark.createDataFrame(rows, "tables int, method string, partitioned int, partition_io long, total_io long")
 
 
@@ -314,7 +424,7 @@ def star5_resident(keep):
 def queries() -> dict:
     q = {}
     for loss in LOSSES:
-        for way in WAYS:
+        for way in WAYS if loss in MAIN_LOSSES else SOME_WAYS:
             q[f"eval_{loss}_{way}_li_part"] = method("li_part", loss, way)
     for p in PAIRS:
         for way in ("factorized", "factorized_wide", "lazy_join"):
@@ -333,6 +443,8 @@ def queries() -> dict:
     q |= {"entity_only_eval": entity_only, "fk_onehot_gradient": key_gradient, "predict_factorized_li_part": predictions, "metrics_confusion": confusion, "metrics_auc": area, "metrics_regression": regression}
     q |= {"cost_memory_sweep": fixed(memory_sweep), "cost_region_sweeps": fixed(region_sweeps), "cost_low_memory": fixed(low_memory), "cost_regions": fixed(region_of), "redundancy_by_pair": redundancy}
     q |= {f"residency_{w}_k5": kept(w) for w in residency.METHODS}
+    q |= {f"residency_{w}_hard": kept_hard(w) for w in ("exact", "dp", "greedy", "greedy_strict", "greedy_or_best")}
+    q |= {"cost_storage": fixed(storage), "flop_ratio_by_pair": flop_ratios, "gram_cust_nation": gram_means("cust_nation"), "least_squares_line": line(model.least_squares), "mllib_squared_line": line(lambda s: mllib.fit(s, "squared")), "mllib_logistic_ord_cust": mllib_loss}
     q |= {"residency_star_io": fixed(star_io), "accuracy_measures": fixed(measures), "planner_choice": chosen, "planner_adaptive": adaptive, "synth_small": synthetic, "chk_dangling_lab_emb": dangling, "chk_ref_counts": references, "churn_ord_cust": churn}
     return q
 
@@ -340,7 +452,7 @@ def queries() -> dict:
 def oracle_sql() -> dict[str, str]:
     o = {}
     for loss in LOSSES:
-        for way in WAYS:
+        for way in WAYS if loss in MAIN_LOSSES else SOME_WAYS:
             o[f"eval_{loss}_{way}_li_part"] = checks.evaluation("li_part", loss)
     for p in PAIRS:
         for way in ("factorized", "factorized_wide", "lazy_join"):
@@ -374,6 +486,14 @@ def oracle_sql() -> dict[str, str]:
     subsets = f"WITH t(id, pages, state) AS (VALUES {values}), m AS (SELECT unnest(range(32)) AS b), f AS (SELECT b, sum(CASE WHEN (b >> id) & 1 = 1 THEN pages ELSE 0 END) AS v, sum(CASE WHEN (b >> id) & 1 = 1 THEN state - 1 ELSE 0 END) AS c FROM m, t GROUP BY b), best AS (SELECT b FROM f WHERE c <= 17 - 1 - 5 ORDER BY v DESC, b LIMIT 1)\n"
     for w in ("exact", "dp", "greedy", "greedy_or_best"):  # greedy is optimal on these sizes
         o[f"residency_{w}_k5"] = subsets + "SELECT CAST(id AS INTEGER) AS id, CAST(pages AS INTEGER) AS pages, CAST(state AS INTEGER) AS state, (best.b >> id) & 1 = 1 AS keep FROM t, best"
+    o["residency_greedy_strict_k5"] = residency_sql("greedy_strict", TABLES, 17, "CAST(pages AS INTEGER) AS pages, CAST(state AS INTEGER) AS state, ")
+    o |= {f"residency_{w}_hard": residency_sql(w, HARD, HARD_MEMORY, "") for w in ("exact", "dp", "greedy", "greedy_strict", "greedy_or_best")}
+    o |= {"cost_storage": STORAGE_SQL, "flop_ratio_by_pair": " UNION ALL ".join(map(flop_sql, COUNTED)), "gram_cust_nation": gram_sql("cust_nation")}
+    o["least_squares_line"] = o["mllib_squared_line"] = checks.joined("ord_cust", "squared", pick=["one", "c_bal"]) + LINE_SQL
+    o["fit_cg_ord_cust"] = checks.search("ord_cust", "squared", 8, "conjugate")
+    o["fit_line_search_ord_cust"] = checks.search("ord_cust", "squared", 5)
+    o["fit_line_search_unbatched_ord_cust"] = checks.search("ord_cust", "squared", 2, batched=False)
+    o["fit_proximal_ord_cust"] = checks.proximal("ord_cust", "squared", 5, 0.1, 0.01)
     o["residency_partition_all_k5"] = f"SELECT CAST(id AS INTEGER) AS id, CAST(pages AS INTEGER) AS pages, CAST(state AS INTEGER) AS state, false AS keep FROM (VALUES {values}) AS t(id, pages, state)"
     rows = ", ".join(f"('{c}', '{s}', {m!r}::DOUBLE, {p!r}::DOUBLE)" for c, s, m, p in MEASURES)
     o["accuracy_measures"] = f"""WITH d(c, s, m, p) AS (VALUES {rows}),

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -359,7 +360,7 @@ LOSS_SQL = " UNION ALL ".join(f"SELECT '{k}' AS kind, round(avg({r.value_sql('y'
 def _(s, d):
     t = T(s, d, "lineitem").select((F.col("l_discount") * 40 - 2).alias("a"), F.when(F.col("l_returnflag") == "R", 1.0).otherwise(-1.0).alias("y"))
     parts = [t.agg(F.lit(k).alias("kind"), F.round(F.avg(r.value(F.col("y"), F.col("a"))), 6).alias("f"), r6(F.avg(r.slope(F.col("y"), F.col("a")))).alias("g")) for k, r in LOSSES.items()]
-    return parts[0].union(parts[1]).union(parts[2])
+    return reduce(DataFrame.union, parts)
 
 
 @entry("fn_losses_sql_functions", LOSS_SQL)
@@ -527,6 +528,19 @@ def _(s, d):
     return s.createDataFrame(out, "component string, name string, value double").withColumn("value", r6("value"))
 
 
+SLOPES_SQL = checks.joined("ev_cust", "logistic").replace("t AS (SELECT y,", "t AS (SELECT s.fk_customer, y,") + f",\na AS (SELECT *, {checks.dot(names('ev_cust'), weights(len(names('ev_cust'))))} AS a FROM t)\nSELECT fk_customer AS key, count(*) AS n, round(sum({LOSSES['logistic'].slope_sql('y', 'a')}), 6) + 0e0 AS slope FROM a GROUP BY fk_customer"
+
+
+@entry("str_slopes_by_key", SLOPES_SQL)
+def _(s, d):
+    star: Star = tables.star(s, d, "ev_cust")
+    path = streams.replayable(star.entity.df.withColumn("o", F.xxhash64("fk_customer", "val")), "o")
+    rows = s.readStream.schema(s.read.parquet(path).schema).option("maxFilesPerTrigger", 3).parquet(path)
+    sums = streams.run_available(streams.slopes_by_key(rows, star, LOSSES["logistic"], weights(len(star.names))), "update")
+    last = sums.groupBy("key").agg(F.max_by(F.struct("n", "slope"), "__batch").alias("x"))
+    return last.select("key", "x.n", r6(F.col("x.slope")).alias("slope"))
+
+
 def queries() -> dict:
     return {k: fn for k, (fn, _) in ENTRIES.items()}
 

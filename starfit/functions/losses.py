@@ -110,4 +110,81 @@ class Hinge(Loss):
         return f"CASE WHEN ({y}) * ({a}) < 1e0 THEN -({y}) ELSE 0e0 END"
 
 
-LOSSES: dict[str, Loss] = {x.name: x for x in (Squared(), Logistic(), Hinge())}
+class SquaredHinge(Loss):
+    name = "squared_hinge"
+    slope_cycles, value_cycles = 35, 35
+
+    def value(self, y, a):
+        short = F.greatest(F.lit(0.0), 1.0 - y * a)
+        return short * short
+
+    def slope(self, y, a):
+        return -2.0 * y * F.greatest(F.lit(0.0), 1.0 - y * a)
+
+    def value_np(self, y, a):
+        return np.maximum(0.0, 1.0 - y * a) ** 2
+
+    def slope_np(self, y, a):
+        return -2.0 * y * np.maximum(0.0, 1.0 - y * a)
+
+    def value_sql(self, y, a):
+        return f"greatest(0e0, 1e0 - ({y}) * ({a})) * greatest(0e0, 1e0 - ({y}) * ({a}))"
+
+    def slope_sql(self, y, a):
+        return f"-2e0 * ({y}) * greatest(0e0, 1e0 - ({y}) * ({a}))"
+
+
+class Huber(Loss):
+    """Squared up to an error of one, linear beyond."""
+
+    name = "huber"
+    slope_cycles, value_cycles = 25, 35
+
+    def value(self, y, a):
+        e = F.abs(a - y)
+        return F.when(e <= 1.0, 0.5 * e * e).otherwise(e - 0.5)
+
+    def slope(self, y, a):
+        return F.greatest(F.lit(-1.0), F.least(F.lit(1.0), a - y))
+
+    def value_np(self, y, a):
+        e = np.abs(a - y)
+        return np.where(e <= 1.0, 0.5 * e * e, e - 0.5)
+
+    def slope_np(self, y, a):
+        return np.clip(a - y, -1.0, 1.0)
+
+    def value_sql(self, y, a):
+        e = f"abs(({a}) - ({y}))"
+        return f"CASE WHEN {e} <= 1e0 THEN 5e-1 * {e} * {e} ELSE {e} - 5e-1 END"
+
+    def slope_sql(self, y, a):
+        return f"greatest(-1e0, least(1e0, ({a}) - ({y})))"
+
+
+class Poisson(Loss):
+    """For counts, with the exponential of the score as their mean; the targets' factorials, which no weight moves, are left out."""
+
+    name = "poisson"
+    slope_cycles, value_cycles = 140, 160
+
+    def value(self, y, a):
+        return F.exp(a) - y * a
+
+    def slope(self, y, a):
+        return F.exp(a) - y
+
+    def value_np(self, y, a):
+        return np.exp(a) - y * a
+
+    def slope_np(self, y, a):
+        return np.exp(a) - y
+
+    def value_sql(self, y, a):
+        return f"exp({a}) - ({y}) * ({a})"
+
+    def slope_sql(self, y, a):
+        return f"exp({a}) - ({y})"
+
+
+LOSSES: dict[str, Loss] = {x.name: x for x in (Squared(), Logistic(), Hinge(), SquaredHinge(), Huber(), Poisson())}

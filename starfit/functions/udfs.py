@@ -50,8 +50,8 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("vector_sum", vector_sum())
     spark.udtf.register("feature_rows", feature_rows())
     for name, body in {
-        "glm_loss(kind STRING, y DOUBLE, a DOUBLE) RETURNS DOUBLE": "CASE kind WHEN 'squared' THEN (a - y) * (a - y) WHEN 'hinge' THEN greatest(0e0, 1e0 - y * a) ELSE greatest(-y * a, 0e0) + log1p(exp(-abs(y * a))) END",
-        "glm_slope(kind STRING, y DOUBLE, a DOUBLE) RETURNS DOUBLE": "CASE kind WHEN 'squared' THEN 2e0 * (a - y) WHEN 'hinge' THEN CASE WHEN y * a < 1e0 THEN -y ELSE 0e0 END ELSE -y / (1e0 + exp(y * a)) END",
+        "glm_loss(kind STRING, y DOUBLE, a DOUBLE) RETURNS DOUBLE": "CASE kind WHEN 'squared' THEN (a - y) * (a - y) WHEN 'hinge' THEN greatest(0e0, 1e0 - y * a) WHEN 'squared_hinge' THEN power(greatest(0e0, 1e0 - y * a), 2e0) WHEN 'huber' THEN CASE WHEN abs(a - y) <= 1e0 THEN 5e-1 * (a - y) * (a - y) ELSE abs(a - y) - 5e-1 END WHEN 'poisson' THEN exp(a) - y * a ELSE greatest(-y * a, 0e0) + log1p(exp(-abs(y * a))) END",
+        "glm_slope(kind STRING, y DOUBLE, a DOUBLE) RETURNS DOUBLE": "CASE kind WHEN 'squared' THEN 2e0 * (a - y) WHEN 'hinge' THEN CASE WHEN y * a < 1e0 THEN -y ELSE 0e0 END WHEN 'squared_hinge' THEN -2e0 * y * greatest(0e0, 1e0 - y * a) WHEN 'huber' THEN greatest(-1e0, least(1e0, a - y)) WHEN 'poisson' THEN exp(a) - y ELSE -y / (1e0 + exp(y * a)) END",
         "dot(x ARRAY<DOUBLE>, w ARRAY<DOUBLE>) RETURNS DOUBLE": "aggregate(zip_with(x, w, (p, q) -> p * q), 0e0, (p, q) -> p + q)",
     }.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name} RETURN {body}")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -64,13 +65,44 @@ def load_model(spark: SparkSession, path: str) -> np.ndarray:
     return np.array([r["weight"] for r in spark.read.parquet(path).orderBy("position").collect()])
 
 
+def _products(df: DataFrame, left: list[str], pairs: list[tuple[str, str]], right: list[str]) -> DataFrame:
+    """a, b, value: sums over rows of pairs of columns, where `__n` is a row's weight, `left` and `pairs` (columns __p0, ...) are
+    sums already, and columns of `right` are plain values. A task adds matrices and emits each entry once."""
+    names = [(a, b) for a, b in pairs] + [(a, b) for a in left for b in right] + [(right[i], right[j]) for i in range(len(right)) for j in range(i, len(right))] + [("__n", "__n")]
+    upper = np.triu_indices(len(right))
+    width = (len(left), len(pairs))
+
+    def run(batches):
+        total = np.zeros(len(names))
+        for b in batches:
+            x = np.array([c.fill_null(0.0).to_numpy(zero_copy_only=False) for c in b.columns], float).reshape(b.num_columns, b.num_rows)
+            n, l, p, r = x[0], x[1 : 1 + width[0]], x[1 + width[0] : 1 + sum(width)], x[1 + sum(width) :]
+            total += np.concatenate([p.sum(1), (l @ r.T).ravel(), ((r * n) @ r.T)[upper], [n.sum()]])
+        yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in names]), pa.array([b for _, b in names]), pa.array(total)], ["a", "b", "value"])
+
+    cols = [F.col("__n").cast("double"), *[F.col(f"`{c}`").cast("double") for c in left], *[F.col(f"__p{k}").cast("double") for k in range(len(pairs))], *[F.col(f"`{c}`").cast("double").alias(f"__r{k}") for k, c in enumerate(right)]]
+    return df.select(*cols).mapInArrow(run, "a string, b string, value double").groupBy("a", "b").agg(F.sum("value").alias("value"))
+
+
+def gram(star: Star) -> DataFrame:
+    """a, b, value: sums over examples of products of two features, of the target (`__y`) and a feature, and the number of
+    examples (`__n`, `__n`). Over one attribute table it is factorised: entity rows are summed by key first, and each
+    attribute row takes part once, however many entity rows refer to it. Over several, rows of the join are multiplied."""
+    star.dims()
+    if len(star.attributes) != 1:
+        return _products(star.joined().withColumn("__n", F.lit(1)), ["__y"], [], star.names)
+    own, other = list(star.entity.features), list(star.attributes[0].features)
+    left = ["__y", *own]
+    pairs = [(a, b) for i, a in enumerate(left) for b in left[i:] if (a, b) != ("__y", "__y")]
+    sums = [F.count(F.lit(1)).alias("__n"), *[F.sum(c).alias(c) for c in left], *[F.sum(F.col(a) * F.col(b)).alias(f"__p{k}") for k, (a, b) in enumerate(pairs)]]
+    by = star.slim_entity().groupBy("__fk0").agg(*sums)
+    return _products(by.join(star.slim_attribute(0), F.col("__fk0") == F.col("__key0"), star.how), left, pairs, other)
+
+
 def least_squares(star: Star, ridge: float = 0.0) -> np.ndarray:
-    """The exact minimum of the squared loss, from the sums of products of the joined columns; for few features."""
+    """The exact minimum of the squared loss, from the products of columns; a number a pair of features reaches the driver."""
+    got = {(r["a"], r["b"]): r["value"] for r in gram(star).collect()}
+    at = lambda a, b: got.get((a, b), got.get((b, a), 0.0))
     names = star.names
-    t = star.joined()
-    pairs = [(i, j) for i in range(len(names)) for j in range(i, len(names))]
-    got = t.agg(F.count(F.lit(1)).alias("n"), *[F.sum(F.col(names[i]) * F.col(names[j])).alias(f"g{i}_{j}") for i, j in pairs], *[F.sum(F.col("__y") * F.col(f)).alias(f"b{i}") for i, f in enumerate(names)]).first()
-    g = np.zeros((len(names), len(names)))
-    for i, j in pairs:
-        g[i, j] = g[j, i] = got[f"g{i}_{j}"]
-    return np.linalg.lstsq(g + ridge * got["n"] * np.eye(len(names)), np.array([got[f"b{i}"] for i in range(len(names))]), rcond=None)[0]
+    g = np.array([[at(a, b) for b in names] for a in names]).reshape(len(names), len(names))
+    return np.linalg.lstsq(g + ridge * at("__n", "__n") * np.eye(len(names)), np.array([at("__y", f) for f in names]), rcond=None)[0]

@@ -87,7 +87,11 @@ STARS: dict[str, tuple[str, tuple[tuple[str, str], ...]]] = {
 
 
 def label_sql(entity: Entity, loss: str) -> str:
-    return f"({entity.planted})" if loss == "squared" else f"(CASE WHEN ({entity.planted}) > 0 THEN 1e0 ELSE -1e0 END)"
+    if loss in ("squared", "huber"):
+        return f"({entity.planted})"
+    if loss == "poisson":
+        return f"(CASE WHEN ({entity.planted}) > 1e0 THEN 2e0 WHEN ({entity.planted}) > 0 THEN 1e0 ELSE 0e0 END)"
+    return f"(CASE WHEN ({entity.planted}) > 0 THEN 1e0 ELSE -1e0 END)"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 
 import uuid
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -37,7 +38,8 @@ def replayable(df: DataFrame, by, files: int = 8) -> str:
 
 def run_available(df: DataFrame, mode: str = "append", checkpoint: str | None = None, batch=None) -> DataFrame | None:
     """Run to the end of what is there. With `batch` each micro-batch goes to that function (frame, number); else the result
-    is read back from files in the shared folder: those of all batches ('append'), or of the last one ('complete')."""
+    is read back from files in the shared folder: those of all batches ('append'; 'update', with their numbers as `__batch`), or of
+    the last one ('complete')."""
     spark = df.sparkSession
     base = f"{scratch_dir(spark)}/stream-out-{uuid.uuid4().hex}"
     writer = df.writeStream.outputMode(mode).option("checkpointLocation", checkpoint or f"{base}-cp").trigger(availableNow=True)
@@ -47,6 +49,9 @@ def run_available(df: DataFrame, mode: str = "append", checkpoint: str | None =
     if mode == "append":
         writer.format("parquet").option("path", base).start().awaitTermination()
         return spark.read.schema(df.schema).parquet(base)
+    if mode == "update":
+        writer.foreachBatch(lambda rows, number: rows.write.mode("overwrite").parquet(f"{base}/__batch={number}")).start().awaitTermination()
+        return spark.read.schema(df.schema.add("__batch", "long")).parquet(base)
     last: list[int] = []
 
     def keep(rows: DataFrame, number: int) -> None:
@@ -77,6 +82,24 @@ def stream_join(left: DataFrame, right: DataFrame, key: str, within: str, waterm
     return l.join(r, (F.col(key) == F.col(f"{key}_r")) & follows)
 
 
+def slopes_by_key(rows: DataFrame, star: Star, loss: Loss, w) -> DataFrame:
+    """key, n, slope: running sums by reference at fixed weights, kept as state of the stream; each batch gives the new sums of
+    the keys it touches. Rows whose key is null or unknown are dropped. A batch's rows are summed by key as they come, in Arrow batches."""
+    a, at = star.attributes[0], len(star.entity.features)
+    hr = a.df.select(F.col(a.key).cast("long").alias("__key"), dot(list(a.features), w[at:]).alias("__ip"))
+    scored = rows.join(hr, F.col(a.fk) == F.col("__key")).withColumn("__a", dot(list(star.entity.features), w[:at]) + F.col("__ip"))
+    slopes = scored.select(F.col("__key").alias("key"), loss.slope(F.col(star.entity.label), F.col("__a")).alias("g"))
+
+    def add(key, frames, state):
+        n, total = state.get if state.exists else (0, 0.0)
+        for f in frames:
+            n, total = n + len(f), total + float(f["g"].sum())
+        state.update((n, total))
+        yield pd.DataFrame({"key": [key[0]], "n": [n], "slope": [total]})
+
+    return slopes.groupBy("key").applyInPandasWithState(add, "key long, n long, slope double", "n long, slope double", "update", "NoTimeout")
+
+
 class GradientSum:
     """Totals of loss and gradient at fixed weights over a stream of entity rows (with the star's columns y, fk_*,
     features). A batch's sums are a file of its number under `path`, so a replayed batch counts once and a stream that is

@@ -41,6 +41,8 @@ def test_losses_agree_with_numpy_and_differences(spark):
     m = np.array([-800.0, -3, -1, 0, 0.5, 1, 2, 800])
     df = spark.createDataFrame([(float(a), y) for a in m for y in (1.0, -1.0)], "a double, y double")
     for loss in LOSSES.values():
+        if loss.name == "poisson":  # its mean is the score's exponential, which is infinite beyond 709
+            df = df.where("abs(a) < 700")
         got = df.select("a", "y", loss.value(df.y, df.a).alias("f"), loss.slope(df.y, df.a).alias("g")).toPandas()
         assert np.isfinite(got[["f", "g"]].to_numpy()).all()
         np.testing.assert_allclose(got.f, loss.value_np(got.y, got.a), rtol=1e-12)
