@@ -13,8 +13,16 @@ from pyspark.sql import functions as F
 
 
 def dot(names: list[str], w: list[float]) -> Column:
-    """Inner product of feature columns with fixed weights; zero if there are none."""
-    return reduce(add, (F.col(n) * F.lit(float(x)) for n, x in zip(names, w)), F.lit(0.0))
+    """Inner product of feature columns with fixed weights; zero if there are none. Made from one text, since each part of
+    an expression built in Python is a call to the JVM, which for hundreds of features takes longer than the sum itself."""
+    w = [float(x) for x in w]
+    if not np.isfinite(w).all():
+        return reduce(add, (F.col(quoted(n)) * F.lit(x) for n, x in zip(names, w)), F.lit(0.0))
+    return F.expr(" + ".join(["0D", *(f"{quoted(n)} * {x!r}D" for n, x in zip(names, w))]))
+
+
+def quoted(name: str) -> str:
+    return "`" + name.replace("`", "``") + "`"
 
 
 def array_dot(values: str | Column, w: list[float]) -> Column:
@@ -32,13 +40,13 @@ def unpack(column: str, n: int, prefix: str) -> list[Column]:
 
 
 def sums(g: str, names: list[str], prefix: str = "") -> list[Column]:
-    return [F.coalesce(F.sum(F.col(g) * F.col(n)), F.lit(0.0)).alias(prefix + n) for n in names]
+    return [F.expr(f"coalesce(sum({quoted(g)} * {quoted(n)}), 0D) AS {quoted(prefix + n)}") for n in names]
 
 
 def arrow_sums(df: DataFrame, g: str, names: list[str]) -> DataFrame:
     """The same sums by matrix products: a row of partial sums a task, then one small aggregate."""
-    schema = ", ".join(f"`{n}` double" for n in names)
-    at = [f"`{n}`" for n in names]
+    schema = ", ".join(f"{quoted(n)} double" for n in names)
+    at = [quoted(n) for n in names]
 
     def run(batches: Iterator[pa.RecordBatch]):
         total = np.zeros(len(names))
@@ -47,7 +55,7 @@ def arrow_sums(df: DataFrame, g: str, names: list[str]) -> DataFrame:
             total += x @ b.column(0).to_numpy(zero_copy_only=False)
         yield pa.RecordBatch.from_arrays([pa.array([v]) for v in total], names)
 
-    return df.select(g, *at).mapInArrow(run, schema).agg(*[F.coalesce(F.sum(c), F.lit(0.0)).alias(n) for c, n in zip(at, names)])
+    return df.select(g, *at).mapInArrow(run, schema).agg(*[F.expr(f"coalesce(sum({c}), 0D) AS {c}") for c in at])
 
 
 def tree_sums(partials: DataFrame, names: list[str], fanin: int = 64) -> DataFrame:
