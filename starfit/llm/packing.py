@@ -30,7 +30,8 @@ END_ID = 1
 
 class WordEncoder:
     """Ids of a lower-casing BPE over words as little-endian 32-bit bytes, exactly the library's.
-    Words are encoded by the library once and kept in a bounded dictionary."""
+    Pieces are encoded by the library once and kept in a bounded dictionary, and so are runs of them between white
+    space, which no piece crosses."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -38,14 +39,18 @@ class WordEncoder:
         single_threaded()
         self.library = Tokenizer.from_file(path)
         self.known = Cache(self.by_library)
+        self.runs = Cache(self.by_pieces, 200_000)
 
     def by_library(self, text: str) -> bytes:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
+    def by_pieces(self, run: str) -> bytes:
+        return b"".join(map(self.known.__getitem__, WORD_PIECES.findall(run)))
+
     def ids(self, text: str) -> bytes:
         if OTHER.search(text) or "<|" in text:
             return self.by_library(text)
-        return b"".join(map(self.known.__getitem__, WORD_PIECES.findall(text.lower())))
+        return b"".join(map(self.runs.__getitem__, text.lower().split()))  # other white space than the pieces' is in OTHER
 
 
 def pieces(docs: DataFrame, path: str, size: int = 4096, with_ids: bool = False) -> DataFrame:
