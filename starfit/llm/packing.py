@@ -15,6 +15,8 @@ are ignored.
 from __future__ import annotations
 
 import zlib
+from functools import lru_cache
+from struct import pack as pack_ids
 
 import numpy as np
 import pandas as pd
@@ -23,31 +25,46 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from starfit.llm.common import cut, id_and_text, single_threaded, slices, table
-from starfit.llm.tokens import OTHER, WORD_PIECES, Cache
+from starfit.llm.tokens import OTHER, WORD_PIECES, Cache, byte_letters
 
 END_ID = 1
 
 
 class WordEncoder:
     """Ids of a lower-casing BPE over words as little-endian 32-bit bytes, exactly the library's.
-    Words are encoded by the library once and kept in a bounded dictionary."""
+    Words are encoded by the library's model once and kept in a bounded dictionary."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         single_threaded()
         self.library = Tokenizer.from_file(path)
-        self.known = Cache(self.by_library)
+        self.model = self.library.model
+        self.letters = {b: letter for letter, b in byte_letters().items()}
+        self.known = Cache(self.by_model)
 
     def by_library(self, text: str) -> bytes:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
+    def by_model(self, piece: str) -> bytes:
+        """Of one lower-case piece, which normaliser and pre-tokenizer leave as it is, but for the letters that stand for its bytes."""
+        if not piece.isascii():  # letters of printable ASCII are its own
+            piece = piece.encode().decode("latin-1").translate(self.letters)
+        ids = [t.id for t in self.model.tokenize(piece)]
+        return pack_ids(f"<{len(ids)}I", *ids)
+
     def ids(self, text: str) -> bytes:
         if OTHER.search(text) or "<|" in text:
             return self.by_library(text)
         return b"".join(map(self.known.__getitem__, WORD_PIECES.findall(text.lower())))
 
 
+@lru_cache(maxsize=1)
+def encoder_of(path: str) -> WordEncoder:
+    """One encoder a Python worker, which its later tasks find with the words it knows."""
+    return WordEncoder(path)
+
+
 def pieces(docs: DataFrame, path: str, size: int = 4096, with_ids: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 (and ids) of every document's pieces. A map, no shuffle."""
     rows = id_and_text(docs)
@@ -55,7 +72,7 @@ def pieces(docs: DataFrame, path: str, size: int = 4096, with_ids: bool = False)
     kind = rows.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
-        encoder, end = WordEncoder(path), np.array([END_ID], "<u4").tobytes()
+        encoder, end = encoder_of(path), np.array([END_ID], "<u4").tobytes()
         step = 4 * size
         for b in slices(batches):
             at, piece, start, length, crc, ids = [], [], [], [], [], []
