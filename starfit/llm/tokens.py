@@ -20,6 +20,7 @@ from __future__ import annotations
 import json
 import re
 import unicodedata
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -209,11 +210,17 @@ class PrefixCounter:
         return int(np.flatnonzero(self.prefixes(text) <= budget)[-1])
 
 
+@lru_cache(maxsize=1)
+def counter_of(path: str) -> PrefixCounter:
+    """One counter a Python worker, which its later tasks find with the pieces it knows."""
+    return PrefixCounter(path)
+
+
 def count(docs: DataFrame, path: str, limit: int = 1024) -> DataFrame:
     """doc_id, UTF-8 bytes, tokens, and whether they are over the limit. A map over rows: no shuffle."""
 
     def run(batches):
-        counter = PrefixCounter(path)
+        counter = counter_of(path)
         for b in slices(batches):
             texts = b.column(1).to_pylist()
             n = np.fromiter(map(counter.total, texts), np.int64, len(texts))
