@@ -242,6 +242,15 @@ def plain_two_fit(counts, size):
     return bins
 
 
+def test_words_by_the_model_alone_equal_the_library():
+    encoder = packing.WordEncoder(public.path("word_bpe_49k.json"))
+    words = ["a", "naïve", "é", "èpareier", "'", "'s", "''", "¡¿", "ªº", "µ", "7", "²", "ß", "x" * 300, "ø" * 40, "~}{", "\u0307"]
+    assert [encoder.by_model(w) for w in words] == [encoder.by_library(w) for w in words]
+    for text in ["İstanbul's ÉCOLE  n°5\tdon't", "ÀÉ" * 50, "a 'll 'LL"]:
+        assert encoder.ids(text) == encoder.by_library(text) == encoder.ids(text)
+    assert packing.encoder_of(public.path("word_bpe_49k.json")) is packing.encoder_of(public.path("word_bpe_49k.json"))
+
+
 def test_histogram_packing_against_piece_by_piece():
     rng = np.random.default_rng(3)
     for _ in range(60):
