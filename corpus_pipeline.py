@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starfit.llm import decontaminate, near_dedup, packing, quality_model, secrets
-from starfit.llm.common import cut, table
+from starfit.llm.common import BATCH_ROWS, cut, table
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -39,7 +39,7 @@ def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of all documents, packed into sequences of 4096."""
-    parts = cut(packing.pieces(docs, _tokenizer_assets.path("word_bpe_49k.json"), with_ids=True))
+    parts = cut(packing.pieces(docs, _tokenizer_assets.path("word_bpe_49k.json"), with_ids=True), BATCH_ROWS)
     return packing.pack(parts).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", "ids")
 
 
@@ -58,5 +58,5 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for _, stage in STAGES[:-1]:
-        docs = cut(stage(spark, docs, sf_dir))
+        docs = cut(stage(spark, docs, sf_dir), BATCH_ROWS)
     return STAGES[-1][1](spark, docs, sf_dir)

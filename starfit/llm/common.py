@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import os
 import tempfile
 import uuid
@@ -13,6 +14,10 @@ from pyspark.sql import functions as F
 
 #: Bytes of text that one numpy step takes at once; only memory depends on it.
 SLICE_BYTES = 3_000_000
+#: The same for steps that hold several 64-bit values for each byte.
+HASH_BYTES = 500_000
+#: Rows of an Arrow batch where rows hold whole texts or sets of shingles; Spark's 10,000 of them take up to 64 MB on each side.
+BATCH_ROWS = 1000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -36,12 +41,25 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/cut-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame) -> DataFrame:
+@contextlib.contextmanager
+def batches_of(spark: SparkSession, rows: int):
+    """Meanwhile the session sends Python at most so many rows at once; a smaller setting stays."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    own = spark.conf.get(key)
+    spark.conf.set(key, str(min(rows, int(own)) if int(own) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, own)
+
+
+def cut(df: DataFrame, rows: int | None = None) -> DataFrame:
     """Write df to the shared folder and read it back: later plans start from files,
-    which survive a lost executor and are computed once."""
+    which survive a lost executor and are computed once. Its Python steps get at most `rows` rows at once, if given."""
     spark = df.sparkSession
     path = shared_dir(spark)
-    df.write.parquet(path)
+    with batches_of(spark, rows) if rows else contextlib.nullcontext():
+        df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

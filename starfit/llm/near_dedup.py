@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, StructField, StructType
 
 from starfit.llm import simhash
-from starfit.llm.common import LOWER, WHITE, cut, mixed, slices, span_hashes, text_buffer, window_hashes, word_spans
+from starfit.llm.common import BATCH_ROWS, HASH_BYTES, LOWER, WHITE, cut, mixed, slices, span_hashes, text_buffer, window_hashes, word_spans
 
 SHINGLE = 5
 SIMILAR = 0.8
@@ -84,7 +84,7 @@ def sketches(docs: DataFrame) -> DataFrame:
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
-        for b in slices(batches):
+        for b in slices(batches, limit=HASH_BYTES):
             raw, off = text_buffer(b.column(1))
             raw = LOWER[raw]
             h, before = shingles(raw, off)
@@ -137,7 +137,7 @@ def shingle_sets(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFra
     texts = docs.join(wanted, F.col("doc_id").eqNullSafe(F.col("__id"))).select("node", "text")
 
     def sets(batches):
-        for b in slices(batches):
+        for b in slices(batches, limit=HASH_BYTES):
             raw, off = text_buffer(b.column(1))
             raw = LOWER[raw]
             h, before = shingles(raw, off)
@@ -146,7 +146,7 @@ def shingle_sets(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFra
             blobs = [np.unique(h[before[i] : before[i + 1]]).astype("<u8").tobytes() for i in keep]
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(keep, pa.int64())), pa.array(blobs, pa.binary())], ["node", "set"])
 
-    return cut(texts.mapInArrow(sets, "node binary, set binary").groupBy("node").agg(F.first("set").alias("set")))
+    return cut(texts.mapInArrow(sets, "node binary, set binary").groupBy("node").agg(F.first("set").alias("set")), BATCH_ROWS)
 
 
 def similar(known: DataFrame, pairs: DataFrame, least: float = SIMILAR) -> DataFrame:
@@ -228,11 +228,11 @@ def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFra
 def groups(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
     """node (digest of the words), its smallest doc_id, and root: equal for all nodes of a group."""
     slim = docs.select("doc_id", "text")
-    nodes = cut(sketches(slim).groupBy("node").agg(F.min("doc_id").alias("id"), F.first("fp").alias("fp"), F.first("bands").alias("bands")))
+    nodes = cut(sketches(slim).groupBy("node").agg(F.min("doc_id").alias("id"), F.first("fp").alias("fp"), F.first("bands").alias("bands")), BATCH_ROWS)
     pairs, crowded = candidates(nodes)
     pairs = cut(pairs)
     known = shingle_sets(slim, nodes, pairs)
-    rooted = simhash.components(similar(known, pairs, least))
+    rooted = simhash.components(cut(similar(known, pairs, least), BATCH_ROWS))
     rooted = rooted.withColumnRenamed("node", "__node")
     named = nodes.join(rooted, F.col("node") == F.col("__node"), "left").select("node", "id", F.coalesce("root", "node").alias("root"))
     late = cut(rest(crowded, nodes, known, rooted.withColumnRenamed("__node", "node"), least))

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from starfit.llm.common import ROLL, WHITE, crc_mod, id_and_text, mixed, slices, span_hashes, table, text_buffer
+from starfit.llm.common import HASH_BYTES, ROLL, WHITE, crc_mod, id_and_text, mixed, slices, span_hashes, table, text_buffer
 
 BITS = 18
 #: Labelled rows that learning uses at most.
@@ -93,7 +93,7 @@ def learn(docs: DataFrame, labels: DataFrame, bound: int = BOUND, passes: int =
     rows = id_and_text(docs).join(F.broadcast(chosen), "doc_id").select("o", "doc_id", "y", "text")
 
     def vectors(batches):
-        for b in slices(batches):
+        for b in slices(batches, limit=HASH_BYTES):
             one, two, first = features(*text_buffer(b.column(3)), bits)
             at, x = [], []
             for s, e in zip(first, first[1:]):
@@ -134,7 +134,7 @@ def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS, name: str = "s
     at, names = docs.columns.index("text"), [*docs.columns, name]
 
     def run(batches):
-        for b in slices(batches):
+        for b in slices(batches, limit=HASH_BYTES):
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(scores(*text_buffer(b.column(at)), shared.value, bits))], names)
 
     return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, DoubleType())]))

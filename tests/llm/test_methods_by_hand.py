@@ -299,3 +299,42 @@ def test_token_totals_never_ask_the_library():
         t = "".join(rng.choice(["a", " the", "日本語", "Привет", "😀", "　", " ", "\n", "عربى", "ไทย", "é", "é", "٣٤", "\x1c", "\x85", "’s", "'s", "<|endoftext|>", "—"]) for _ in range(rng.randint(0, 30)))
         want = len(c.library.encode(t, add_special_tokens=False).ids)
         assert c.total(t) == want == c.prefixes(t)[-1], t
+
+
+def test_arrays_of_a_step_stay_small(spark, monkeypatch):
+    """A large batch goes through hashing in steps; numpy reports what it holds to tracemalloc."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    from starfit.llm import near_dedup
+
+    docs = spark.createDataFrame([(0, "")], "doc_id long, text string")
+    runs = []
+    monkeypatch.setattr(type(docs), "mapInArrow", lambda self, run, schema: runs.append(run))
+    near_dedup.sketches(docs)
+    quality_model.score(docs, np.zeros((1 << 18) + 1, np.float32))
+    batch = pa.record_batch({"doc_id": range(60), "text": ["some words of a text " * 5000] * 60})
+    assert len(runs) == 2
+    for run in runs:
+        tracemalloc.start()
+        assert sum(b.num_rows for b in run(iter([batch]))) == 60
+        most = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        assert most < 60e6
+
+
+def test_a_cut_sends_python_few_rows_at_once(spark):
+    from starfit.llm.common import cut
+
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+
+    def sizes(batches):
+        for b in batches:
+            yield b.select(["id"]).slice(0, 0) if not b.num_rows else b.from_pydict({"id": [b.num_rows]})
+
+    rows = spark.range(0, 5000, 1, 1).mapInArrow(sizes, "id long")
+    assert [r["id"] for r in cut(rows, 1000).collect()] == [1000] * 5
+    assert spark.conf.get(key) == before
+    assert [r["id"] for r in rows.collect()] == [5000]
