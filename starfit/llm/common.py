@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import contextlib
+import ctypes
 import os
 import tempfile
 import uuid
@@ -18,6 +19,8 @@ SLICE_BYTES = 3_000_000
 HASH_BYTES = 500_000
 #: Rows of an Arrow batch where rows hold whole texts or sets of shingles; Spark's 10,000 of them take up to 64 MB on each side.
 BATCH_ROWS = 1000
+#: Caches that an operator keeps in a Python worker between its tasks; a `lean` step of another empties them.
+KEPT: list = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -63,6 +66,26 @@ def cut(df: DataFrame, rows: int | None = None) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release() -> None:
+    """Give memory that is free back to the system; else it stays with the Python worker, beside the JVM's."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # not every C library has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def lean(step):
+    """The same map over batches, which neither holds what other operators keep in the worker nor leaves freed memory there."""
+
+    def run(batches):
+        for cache in KEPT:
+            cache.cache_clear()
+        release()
+        yield from step(batches)
+        release()
+
+    return run
+
+
 def crc_mod(col: Column, m: int) -> Column:
     """crc32 of the id's text, modulo m; a null id counts as the empty text."""
     return F.crc32(F.coalesce(col.cast("string"), F.lit(""))) % m

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from starfit.llm.common import LOWER, ROLL, cut, id_and_text, mixed, slices, span_hashes, table, text_buffer, window_hashes, word_spans
+from starfit.llm.common import HASH_BYTES, LOWER, ROLL, cut, id_and_text, lean, mixed, slices, span_hashes, table, text_buffer, window_hashes, word_spans
 
 #: Bytes of words: digits, letters (after lower-casing), and all of non-ASCII characters.
 WORD = np.zeros(256, bool)
@@ -222,11 +222,11 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame, width: int = 10, pattern_l
     def without(now: DataFrame, shared) -> DataFrame:
         def run(batches):
             patterns = shared.value.patterns()
-            for b in slices(batches):
+            for b in slices(batches, limit=HASH_BYTES):
                 _, _, items = patterns.search(*text_buffer(b.column(at)))
                 yield b.take(pa.array([i for i in range(b.num_rows) if i not in items], pa.int64())) if items else b
 
-        return now.mapInArrow(run, now.schema)
+        return now.mapInArrow(lean(run), now.schema)
 
     return passes(docs, benchmark, width, pattern_limit, without)
 

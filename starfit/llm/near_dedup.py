@@ -26,12 +26,11 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql.types import BinaryType, StructField, StructType
 
 from starfit.llm import simhash
-from starfit.llm.common import BATCH_ROWS, HASH_BYTES, LOWER, WHITE, cut, mixed, slices, span_hashes, text_buffer, window_hashes, word_spans
+from starfit.llm.common import BATCH_ROWS, HASH_BYTES, LOWER, WHITE, cut, lean, mixed, slices, span_hashes, text_buffer, window_hashes, word_spans
 
 SHINGLE = 5
 SIMILAR = 0.8
@@ -67,16 +66,21 @@ def digests(raw: np.ndarray, off: np.ndarray) -> list[bytes]:
     return [xxhash.xxh3_128_digest(b" ".join(low[s:e].split())) for s, e in zip(off, off[1:])]
 
 
+def exact() -> Column:
+    """A key of the text as it is; null counts as empty."""
+    return F.sha2(F.coalesce("text", F.lit("")), 256)
+
+
 def tagged(docs: DataFrame) -> DataFrame:
-    """docs and `__digest` of the lower-cased words of its text."""
-    at = docs.columns.index("text")
+    """doc_id, key (`exact`), digest of the lower-cased words of each text. Texts are not sent back."""
+    kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
-        for b in slices(batches):
-            raw, off = text_buffer(b.column(at))
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(digests(LOWER[raw], off), pa.binary())], [*b.schema.names, "__digest"])
+        for b in slices(batches, limit=HASH_BYTES):
+            raw, off = text_buffer(b.column(2))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(digests(LOWER[raw], off), pa.binary())], ["doc_id", "key", "digest"])
 
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("__digest", BinaryType())]))
+    return docs.select("doc_id", exact().alias("key"), "text").mapInArrow(lean(run), f"doc_id {kind}, key string, digest binary")
 
 
 def sketches(docs: DataFrame) -> DataFrame:
@@ -101,7 +105,7 @@ def sketches(docs: DataFrame) -> DataFrame:
             lists = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * BANDS), flat)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(digests(raw, off), pa.binary()), pa.array(fp.view(np.int64)), lists], ["doc_id", "node", "fp", "bands"])
 
-    return docs.mapInArrow(run, f"doc_id {kind}, node binary, fp long, bands array<long>")
+    return docs.mapInArrow(lean(run), f"doc_id {kind}, node binary, fp long, bands array<long>")
 
 
 def candidates(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -146,7 +150,7 @@ def shingle_sets(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFra
             blobs = [np.unique(h[before[i] : before[i + 1]]).astype("<u8").tobytes() for i in keep]
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(keep, pa.int64())), pa.array(blobs, pa.binary())], ["node", "set"])
 
-    return cut(texts.mapInArrow(sets, "node binary, set binary").groupBy("node").agg(F.first("set").alias("set")), BATCH_ROWS)
+    return cut(texts.mapInArrow(lean(sets), "node binary, set binary").groupBy("node").agg(F.first("set").alias("set")), BATCH_ROWS)
 
 
 def similar(known: DataFrame, pairs: DataFrame, least: float = SIMILAR) -> DataFrame:
@@ -163,7 +167,7 @@ def similar(known: DataFrame, pairs: DataFrame, least: float = SIMILAR) -> DataF
                     keep.append(i)
             yield b.select(["a", "b"]).take(pa.array(keep, pa.int64()))
 
-    return both.select("a", "b", "sa", "sb").mapInArrow(compare, "a binary, b binary")
+    return both.select("a", "b", "sa", "sb").mapInArrow(lean(compare), "a binary, b binary")
 
 
 def rest(crowded: DataFrame, nodes: DataFrame, known: DataFrame, rooted: DataFrame, least: float = SIMILAR) -> DataFrame:
@@ -246,7 +250,10 @@ def keep_one(docs: DataFrame, least: float = SIMILAR) -> DataFrame:
     """docs with one row of each group, that of the smallest (doc_id, digest); all columns stay."""
     best = groups(docs, least).groupBy("root").agg(F.min(F.struct(F.col("id").isNull(), "id", "node")).alias("k"))
     best = best.select(F.col("k.id").alias("__id"), F.col("k.node").alias("__node"))
-    kept = tagged(docs).join(best, (F.col("__digest") == F.col("__node")) & F.col("doc_id").eqNullSafe(F.col("__id")))
+    # Texts are found again by their keys: whoever writes the result runs no Python.
+    found = cut(tagged(docs), BATCH_ROWS).join(best, (F.col("digest") == F.col("__node")) & F.col("doc_id").eqNullSafe(F.col("__id")))
+    found = found.select("__id", F.col("key").alias("__key"), F.col("digest").alias("__digest")).distinct()
+    kept = docs.withColumn("__exact", exact()).join(found, (F.col("__exact") == F.col("__key")) & F.col("doc_id").eqNullSafe(F.col("__id")))
     # of rows that agree in id and words, the one whose columns come first as JSON
     order = F.to_json(F.struct(*[F.xxhash64("text").alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns]))
     one = kept.groupBy("__digest", "doc_id").agg(F.min_by(F.struct(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(docs.columns)]), order).alias("__r"))

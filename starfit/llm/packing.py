@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from starfit.llm.common import cut, id_and_text, single_threaded, slices, table
+from starfit.llm.common import KEPT, cut, id_and_text, single_threaded, slices, table
 from starfit.llm.tokens import OTHER, WORD_PIECES, Cache, byte_letters
 
 END_ID = 1
@@ -65,6 +65,9 @@ def encoder_of(path: str) -> WordEncoder:
     return WordEncoder(path)
 
 
+KEPT.append(encoder_of)
+
+
 def pieces(docs: DataFrame, path: str, size: int = 4096, with_ids: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 (and ids) of every document's pieces. A map, no shuffle."""
     rows = id_and_text(docs)

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from starfit.llm.common import HASH_BYTES, ROLL, WHITE, crc_mod, id_and_text, mixed, slices, span_hashes, table, text_buffer
+from starfit.llm.common import HASH_BYTES, ROLL, WHITE, crc_mod, id_and_text, lean, mixed, slices, span_hashes, table, text_buffer
 
 BITS = 18
 #: Labelled rows that learning uses at most.
@@ -127,8 +127,8 @@ def scores(raw: np.ndarray, off: np.ndarray, w: np.ndarray, bits: int = BITS) ->
     return 1 / (1 + np.exp(-np.clip((total[first[1:]] - total[first[:-1]]) / np.sqrt(np.maximum(n, 1)) + w[-1], -30, 30)))
 
 
-def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS, name: str = "score") -> DataFrame:
-    """All columns of docs and the score (a column of its name in docs is replaced)."""
+def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS, name: str = "score", step=lambda run: run) -> DataFrame:
+    """All columns of docs and the score (a column of its name in docs is replaced). `step` may wrap the map."""
     docs = docs.drop(name)
     shared = docs.sparkSession.sparkContext.broadcast(weights)  # 2^bits weights, whatever the data
     at, names = docs.columns.index("text"), [*docs.columns, name]
@@ -137,7 +137,7 @@ def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS, name: str = "s
         for b in slices(batches, limit=HASH_BYTES):
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(scores(*text_buffer(b.column(at)), shared.value, bits))], names)
 
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, DoubleType())]))
+    return docs.mapInArrow(step(run), StructType([*docs.schema.fields, StructField(name, DoubleType())]))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, least: float = 0.3) -> DataFrame:
@@ -145,7 +145,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, least: float = 0.3) -> DataFra
     name = "__score"
     while name in docs.columns:
         name += "_"
-    return score(docs, learn(docs, labels), name=name).where(F.col(name) >= least).select(*[F.col(f"`{c}`") for c in docs.columns])
+    return score(docs, learn(docs, labels), name=name, step=lean).where(F.col(name) >= least).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from starfit.llm.common import LOWER, id_and_text, slices, table, text_buffer
+from starfit.llm.common import LOWER, id_and_text, lean, slices, table, text_buffer
 from starfit.llm.regex_trigrams import derive
 
 
@@ -155,7 +155,7 @@ def redact(docs: DataFrame, rules: tuple[Rule, ...] = RULES, mask: str = "[secre
                 b = b.set_column(at, names[at], pa.array(texts, column.type))
             yield b
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -338,3 +338,49 @@ def test_a_cut_sends_python_few_rows_at_once(spark):
     assert [r["id"] for r in cut(rows, 1000).collect()] == [1000] * 5
     assert spark.conf.get(key) == before
     assert [r["id"] for r in rows.collect()] == [5000]
+
+
+def test_search_of_a_large_batch_takes_little_memory(spark, monkeypatch):
+    import tracemalloc
+
+    import pyarrow as pa
+
+    from starfit.llm import common, decontaminate
+
+    docs = spark.createDataFrame([(0, "")], "doc_id long, text string")
+    bench = spark.createDataFrame([("a", "one two three four five six seven eight nine ten eleven")], "item_id string, text string")
+    clean = decontaminate.keep_clean
+    runs = []
+    blocks = list(decontaminate.blocks(bench, 10, 1000))
+    monkeypatch.setattr(decontaminate, "blocks", lambda *_: iter(blocks))
+    monkeypatch.setattr(type(docs), "mapInArrow", lambda self, run, schema: runs.append(run))
+    clean(docs, bench)
+    (run,) = runs
+    batch = pa.record_batch({"doc_id": range(60), "text": ["some words of a text " * 5000] * 59 + ["One two three four five six seven eight nine ten"]})
+    common._powers.clear()
+    tracemalloc.start()
+    assert sum(b.num_rows for b in run(iter([batch]))) == 59
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 60e6
+
+
+def test_other_operators_steps_empty_the_encoder(spark, monkeypatch):
+    from starfit import _tokenizer_assets as public
+
+    from starfit.llm import near_dedup
+
+    docs = spark.createDataFrame([(0, "")], "doc_id long, text string")
+    runs = []
+    monkeypatch.setattr(type(docs), "mapInArrow", lambda self, run, schema: runs.append(run))
+    near_dedup.sketches(docs)
+    packing.encoder_of(public.path("word_bpe_49k.json"))
+    assert list(runs[0](iter([]))) == []
+    assert packing.encoder_of.cache_info().currsize == 0
+
+
+def test_who_writes_what_near_dedup_keeps_runs_no_python(spark, sf):
+    from starfit.llm import near_dedup
+
+    plan = near_dedup.keep_one(spark.read.parquet(f"{sf}/documents.parquet"))._jdf.queryExecution().executedPlan().toString()
+    assert "InArrow" not in plan and "Python" not in plan
