@@ -110,7 +110,9 @@ def unpivot(df: DataFrame, ids: list, values: list, name: str = "name", value: s
 
 
 def salted_join(left: DataFrame, right: DataFrame, key: str, salts: int = 16) -> DataFrame:
-    """An equality join whose hot keys are spread: the left key gets a salt, the right side is repeated for each."""
+    """An equality join whose hot keys are spread: the left key gets a salt, the right side is repeated for each.
+    Both sides are shuffled: Spark's estimate of the right side leaves out the repeats, so without a hint it
+    would broadcast them all from the driver."""
     l = left.withColumn("__salt", F.pmod(F.xxhash64(*left.columns), F.lit(salts)).cast("int"))
     r = right.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return l.join(r, [key, "__salt"]).drop("__salt")
+    return join(l, r, [key, "__salt"], strategy="merge").drop("__salt")

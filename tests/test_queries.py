@@ -2,8 +2,10 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from starfit.operators import relational as rel
 
 NAMES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 SOME = [
@@ -28,6 +30,29 @@ def test_against_sql(spark, sf, name):
     assert sorted(tuple(plain(r[c]) for c in cols) for r in df.collect()) == sorted(tuple(map(plain, r)) for r in got.fetchall())
 
 
+def test_salted_join_broadcasts_no_repeats(spark, sf):
+    """Its right side is repeated 16 times, which Spark's size estimate leaves out."""
+    df = entry.queries()["join_salted"](spark, sf)
+    got = sorted(map(tuple, df.collect()))
+    plan = df._jdf.queryExecution().executedPlan().toString()  # after the run, so with what adaptive execution made of it
+    assert "SortMergeJoin" in plan and "BroadcastExchange" not in plan
+    con = duckdb.connect()
+    for t in ("orders", "customer"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    assert got == sorted(con.execute(entry.oracle_sql()["join_salted"]).fetchall())
+
+
+def test_salted_join_by_hand(spark):
+    """A hot key, keys of one side only, null keys and a repeated right key; a right side marked for broadcast is shuffled as well."""
+    l = spark.createDataFrame([(1, i) for i in range(200)] + [(2, 1), (3, 1), (None, 1)], "k long, a long")
+    r = spark.createDataFrame([(1, "x"), (2, "y"), (2, "z"), (4, "w"), (None, "n")], "k long, b string")
+    for right in (r, F.broadcast(r)):
+        df = rel.salted_join(l, right, "k")
+        assert df.columns == ["k", "a", "b"]
+        assert sorted(map(tuple, df.collect())) == [(1, i, "x") for i in range(200)] + [(2, 1, "y"), (2, 1, "z")]
+        assert "BroadcastExchange" not in df._jdf.queryExecution().executedPlan().toString()
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
